@@ -6,15 +6,27 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from . import bpe
 from .mixing import mix
 from .quality import quality
 from .sharding import shard_documents
 
 
+def vocabulary() -> str:
+    """The default vocabulary file of the queries; the operators take any path."""
+    from tiergraph import _tokenizer_assets
+
+    return _tokenizer_assets.path("word_bpe_49k.json")
+
+
 def _docs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
+def op2_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bpe.digests(_docs(spark, sf_dir), vocabulary())
+
+
 def op4_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shard_documents(_docs(spark, sf_dir), 16)
 
@@ -28,7 +40,7 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op4_sharding": op4_sharding, "op8_quality": op8_quality, "op9_mixing": op9_mixing}
+    return {"op2_bpe": op2_bpe, "op4_sharding": op4_sharding, "op8_quality": op8_quality, "op9_mixing": op9_mixing}
 
 
 def oracle_sql() -> dict[str, str]:
