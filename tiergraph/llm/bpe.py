@@ -16,6 +16,7 @@ import regex
 from pyspark.sql import DataFrame
 
 from .arrow_text import Memo, slices, whole
+from .shared import mapped
 
 NEVER = 1 << 40
 
@@ -277,7 +278,7 @@ def encode(docs: DataFrame, path: str, text: str = "text") -> DataFrame:
         for b in slices(batches, text):
             yield pa.RecordBatch.from_arrays([*b.columns, codec.encode(whole(b.column(text)))], [*b.schema.names, "ids"])
 
-    return docs.mapInArrow(run, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema) + ", ids array<int>")
+    return mapped(docs, run, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema) + ", ids array<int>")
 
 
 def decode(encoded: DataFrame, path: str, ids: str = "ids") -> DataFrame:
@@ -293,7 +294,7 @@ def decode(encoded: DataFrame, path: str, ids: str = "ids") -> DataFrame:
                 rows = pa.array([x or [] for x in part.column(ids).to_pylist()], pa.list_(pa.int32()))
                 yield pa.RecordBatch.from_arrays([*part.columns, codec.decode(rows)], [*part.schema.names, "decoded"])
 
-    return encoded.mapInArrow(run, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in encoded.schema) + ", decoded string")
+    return mapped(encoded, run, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in encoded.schema) + ", decoded string")
 
 
 def digests(docs: DataFrame, path: str, text: str = "text") -> DataFrame:
@@ -309,4 +310,4 @@ def digests(docs: DataFrame, path: str, text: str = "text") -> DataFrame:
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), counts, sha(codec.written(ids)), sha(codec.decode(ids))], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", docs[text].alias("text")).mapInArrow(run, f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return mapped(docs.select("doc_id", docs[text].alias("text")), run, f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string")

@@ -7,9 +7,11 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from . import bpe
+from .media import media_digests
 from .mixing import mix
 from .quality import quality
 from .sharding import shard_documents
+from .tokenfiles import tokenize_to_files
 
 
 def vocabulary() -> str:
@@ -23,10 +25,18 @@ def _docs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
+def op1_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tokenize_to_files(_docs(spark, sf_dir), vocabulary(), end_id=1)
+
+
 def op2_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digests(_docs(spark, sf_dir), vocabulary())
 
 
+def op3_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return media_digests(_docs(spark, sf_dir))
+
+
 def op4_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shard_documents(_docs(spark, sf_dir), 16)
 
@@ -40,7 +50,7 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op2_bpe": op2_bpe, "op4_sharding": op4_sharding, "op8_quality": op8_quality, "op9_mixing": op9_mixing}
+    return {"op1_token_files": op1_token_files, "op2_bpe": op2_bpe, "op3_media": op3_media, "op4_sharding": op4_sharding, "op8_quality": op8_quality, "op9_mixing": op9_mixing}
 
 
 def oracle_sql() -> dict[str, str]:
