@@ -95,3 +95,50 @@ class Memo:
         first, last = lists.offsets[0].as_py(), lists.offsets[-1].as_py()
         flat, ends = self.gather(self.places(coded.dictionary.to_pylist())[coded.indices.to_numpy()[first:last]])
         return flat, np.concatenate([[0], ends])[lists.offsets.to_numpy().astype(np.int64) - first]
+
+
+_M1, _M2 = np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53)
+_S33 = np.uint64(33)
+
+
+def mixed(h: np.ndarray) -> np.ndarray:
+    """A bijection of 64 bits that spreads every bit over all."""
+    h = (h ^ (h >> _S33)) * _M1
+    h = (h ^ (h >> _S33)) * _M2
+    return h ^ (h >> _S33)
+
+
+_rng = np.random.Generator(np.random.PCG64(20240229))
+_LETTER = _rng.integers(1, 1 << 63, 256, np.uint64) * np.uint64(2) + np.uint64(1)
+_BASE = np.uint64(0x9E3779B97F4A7C15)
+_IS_SPACE = np.zeros(256, bool)
+_IS_SPACE[[0x20, *range(0x09, 0x0E)]] = True
+_LOWER = np.arange(256, dtype=np.uint8)
+_LOWER[65:91] += 32
+_powers = np.ones(1, np.uint64)
+
+
+def powers(n: int) -> np.ndarray:
+    global _powers
+    if len(_powers) < n:
+        _powers = np.concatenate([[np.uint64(1)], np.full(max(n, 1024) - 1, _BASE)]).cumprod(dtype=np.uint64)
+    return _powers
+
+
+def word_hashes(body: np.ndarray, edges: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """64-bit hashes of all words of texts, A-Z in lower case: hashes, first byte of each word, words before each text."""
+    if not len(body):
+        return np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(len(edges), np.int64)
+    inside = ~_IS_SPACE[body]
+    begins = inside.copy()
+    begins[1:] &= ~inside[:-1]
+    cut = edges[:-1][edges[:-1] < len(body)]
+    begins[cut] = inside[cut]
+    starts = np.flatnonzero(begins)
+    if not len(starts):
+        return np.zeros(0, np.uint64), starts, np.zeros(len(edges), np.int64)
+    letters = np.flatnonzero(inside)
+    owner = np.cumsum(begins)[letters] - 1
+    spot = letters - starts[owner]
+    value = _LETTER[_LOWER[body[letters]]] * powers(int(spot.max()) + 1)[spot]
+    return mixed(np.add.reduceat(value, np.searchsorted(letters, starts))), starts, np.searchsorted(starts, edges)

@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from . import bpe
 from .media import media_digests
+from .minhash import near_duplicates
 from .mixing import mix
 from .quality import quality
 from .sharding import shard_documents
@@ -41,6 +42,10 @@ def op4_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shard_documents(_docs(spark, sf_dir), 16)
 
 
+def op5_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_duplicates(_docs(spark, sf_dir), width=4, percent=80)
+
+
 def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality(_docs(spark, sf_dir))
 
@@ -50,7 +55,7 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_token_files": op1_token_files, "op2_bpe": op2_bpe, "op3_media": op3_media, "op4_sharding": op4_sharding, "op8_quality": op8_quality, "op9_mixing": op9_mixing}
+    return {"op1_token_files": op1_token_files, "op2_bpe": op2_bpe, "op3_media": op3_media, "op4_sharding": op4_sharding, "op5_near_duplicates": op5_near_duplicates, "op8_quality": op8_quality, "op9_mixing": op9_mixing}
 
 
 def oracle_sql() -> dict[str, str]:
