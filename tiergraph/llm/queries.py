@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from . import bpe
+from .language import predicted
 from .media import media_digests
 from .minhash import near_duplicates
 from .mixing import mix
@@ -46,6 +47,10 @@ def op5_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(_docs(spark, sf_dir), width=4, percent=80)
 
 
+def op7_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return predicted(_docs(spark, sf_dir))
+
+
 def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality(_docs(spark, sf_dir))
 
@@ -55,7 +60,7 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_token_files": op1_token_files, "op2_bpe": op2_bpe, "op3_media": op3_media, "op4_sharding": op4_sharding, "op5_near_duplicates": op5_near_duplicates, "op8_quality": op8_quality, "op9_mixing": op9_mixing}
+    return {"op1_token_files": op1_token_files, "op2_bpe": op2_bpe, "op3_media": op3_media, "op4_sharding": op4_sharding, "op5_near_duplicates": op5_near_duplicates, "op7_language": op7_language, "op8_quality": op8_quality, "op9_mixing": op9_mixing}
 
 
 def oracle_sql() -> dict[str, str]:
