@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from . import bpe
 from .language import predicted
+from .licences import scan
 from .media import media_digests
 from .minhash import near_duplicates
 from .mixing import mix
@@ -59,8 +60,12 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix(_docs(spark, sf_dir)).select("doc_id", "source", "size", "source_size", "target", "copies", "taken")
 
 
+def op10_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return scan(_docs(spark, sf_dir))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_token_files": op1_token_files, "op2_bpe": op2_bpe, "op3_media": op3_media, "op4_sharding": op4_sharding, "op5_near_duplicates": op5_near_duplicates, "op7_language": op7_language, "op8_quality": op8_quality, "op9_mixing": op9_mixing}
+    return {"op1_token_files": op1_token_files, "op2_bpe": op2_bpe, "op3_media": op3_media, "op4_sharding": op4_sharding, "op5_near_duplicates": op5_near_duplicates, "op7_language": op7_language, "op8_quality": op8_quality, "op9_mixing": op9_mixing, "op10_licences": op10_licences}
 
 
 def oracle_sql() -> dict[str, str]:
