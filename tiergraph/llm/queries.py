@@ -13,6 +13,7 @@ from .media import media_digests
 from .minhash import near_duplicates
 from .mixing import mix
 from .quality import quality
+from .repeats import remove_repeats
 from .sharding import shard_documents
 from .tokenfiles import tokenize_to_files
 
@@ -48,6 +49,10 @@ def op5_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(_docs(spark, sf_dir), width=4, percent=80)
 
 
+def op6_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return remove_repeats(_docs(spark, sf_dir), length=400, digest=True)
+
+
 def op7_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return predicted(_docs(spark, sf_dir))
 
@@ -65,7 +70,7 @@ def op10_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_token_files": op1_token_files, "op2_bpe": op2_bpe, "op3_media": op3_media, "op4_sharding": op4_sharding, "op5_near_duplicates": op5_near_duplicates, "op7_language": op7_language, "op8_quality": op8_quality, "op9_mixing": op9_mixing, "op10_licences": op10_licences}
+    return {"op1_token_files": op1_token_files, "op2_bpe": op2_bpe, "op3_media": op3_media, "op4_sharding": op4_sharding, "op5_near_duplicates": op5_near_duplicates, "op6_repeats": op6_repeats, "op7_language": op7_language, "op8_quality": op8_quality, "op9_mixing": op9_mixing, "op10_licences": op10_licences}
 
 
 def oracle_sql() -> dict[str, str]:
