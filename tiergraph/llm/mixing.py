@@ -94,7 +94,8 @@ def mix(docs: DataFrame, weights: tuple = (3, 1, 2), share: float = 1.5, most: f
     """How many copies of each document the mix takes: doc_id, source, size, source_size, target, copies, taken.
 
     Rates come from `entropy_rates`; whole copies from systematic rounding along (source, size, doc_id): running sums
-    of the fractions step up a copy at each whole unit, so the words a source gives are off by about one document.
+    of the fractions step up a copy at each whole unit, and what is then left over is made up from the smallest
+    documents on, so the words a source gives are off by less than a small document.
     A null source is a source; a null or empty text has size 0, rate 1 and one copy. Repeated rows are rows of their
     own. An empty table gives no rows. No document exceeds `most` times its size.
     """
@@ -104,20 +105,38 @@ def mix(docs: DataFrame, weights: tuple = (3, 1, 2), share: float = 1.5, most: f
     targets = kept(source_targets(totals, list(weights), share, most), "targets")
     rates = entropy_rates(sizes, targets, most)
     before = Window.partitionBy("source").orderBy("size").rowsBetween(Window.unboundedPreceding, -1)
-    part = F.col("rate") % UNIT
-    rates = rates.withColumns({"_part": part, "_whole": F.floor(F.col("rate") / UNIT).cast("long")}).withColumn("_base", F.coalesce(F.sum(F.col("n") * F.col("_part")).over(before), F.lit(0).cast("long")) + UNIT // 2)
-    rates = kept(rates, "rates").withColumnsRenamed({"source": "_s", "size": "_z"}).drop("n")
-    t = targets.select(F.col("source").alias("_t"), F.col("total").alias("source_size"), "target")
+    zero = F.lit(0).cast("long")
+    rates = rates.withColumns({"_part": F.col("rate") % UNIT, "_whole": F.floor(F.col("rate") / UNIT).cast("long")})
+    rates = rates.withColumn("_base", F.coalesce(F.sum(F.col("n") * F.col("_part")).over(before), zero) + UNIT // 2)
+    extra = lambda k: (F.floor((F.col("_base") + k * F.col("_part")) / UNIT) - F.floor(F.col("_base") / UNIT)).cast("long")
+    rates = kept(rates.withColumn("_extra", extra(F.col("n"))), "rates")
+    given = rates.groupBy("source").agg(F.sum(F.col("size") * (F.col("n") * F.col("_whole") + F.col("_extra"))).alias("given")).withColumnRenamed("source", "_g")
+    t = targets.join(given, F.col("source").eqNullSafe(F.col("_g"))).select(F.col("source").alias("_t"), F.col("total").alias("source_size"), "target", F.round(F.col("target") - F.col("given")).cast("long").alias("_gap"))
+    t = kept(t, "gaps")
+    # What rounding left over is made up from the smallest documents on: a copy more, or one less, as long as it fits.
+    more, room = F.col("_gap") > 0, F.lit(int(most))
+    all_can = F.when(more, F.col("_whole") + 2 <= room).otherwise(F.col("_whole") >= 1)
+    plain_can = F.when(more, F.col("_whole") + 1 <= room).otherwise(F.lit(False))  # those without an extra copy
+    extra_can = F.when(more, F.lit(False)).otherwise(F.lit(True))
+    able = F.when(F.col("size") == 0, zero).when(all_can, F.col("n")).when(plain_can, F.col("n") - F.col("_extra")).when(extra_can, F.col("_extra")).otherwise(zero)
+    fix = rates.join(t, F.col("source").eqNullSafe(F.col("_t"))).withColumn("_able", able)
+    spent = F.coalesce(F.sum(F.col("size") * F.col("_able")).over(before), zero)
+    fits = F.greatest(zero, F.least(F.col("_able"), F.floor((F.abs("_gap") - spent) / F.greatest(F.col("size"), F.lit(1)))))
+    fix = kept(fix.select(F.col("source").alias("_s"), F.col("size").alias("_z"), "_whole", "_part", "_base", "source_size", "target", more.alias("_more"), all_can.alias("_all"), plain_can.alias("_plain"), fits.alias("_fits")), "rounding")
     ranked = grouped_rank(rows, ["source", "size"], ["doc_id"], "_rank")
-    joined = ranked.join(rates, F.col("source").eqNullSafe(F.col("_s")) & (F.col("size") == F.col("_z"))).join(t, F.col("source").eqNullSafe(F.col("_t")))
-    steps = lambda k: F.floor((F.col("_base") + k * F.col("_part")) / UNIT)
-    copies = (F.col("_whole") + steps(F.col("_rank") + 1) - steps(F.col("_rank"))).cast("long")
+    joined = ranked.join(fix, F.col("source").eqNullSafe(F.col("_s")) & (F.col("size") == F.col("_z")))
+    before_it = extra(F.col("_rank"))
+    own = extra(F.col("_rank") + 1) - before_it
+    place = F.when(F.col("_all"), F.col("_rank")).when(F.col("_plain"), F.when(own == 0, F.col("_rank") - before_it)).otherwise(F.when(own > 0, before_it))
+    step = F.when(F.coalesce(place < F.col("_fits"), F.lit(False)), F.when(F.col("_more"), 1).otherwise(-1)).otherwise(0)
+    copies = (F.col("_whole") + own + step).cast("long")
     return joined.select("doc_id", "source", "size", "source_size", "target", copies.alias("copies"), (copies * F.col("size")).alias("taken"))
 
 
 def mixed_documents(docs: DataFrame, weights: tuple = (3, 1, 2), share: float = 1.5, most: float = 2.0) -> DataFrame:
     """The documents themselves, each as often as the mix takes it. Rows that share a doc_id, source and size are
-    dealt the copies of their group, so a repeated row isn't multiplied by its repeats."""
+    dealt the copies of their group, so a repeated row isn't multiplied by its repeats; rows alike in all columns get
+    the same number."""
     picks = mix(docs, weights, share, most).groupBy("doc_id", "source", "size").agg(F.sum("copies").alias("_copies"), F.count(F.lit(1)).alias("_rows")).select(F.col("doc_id").alias("_d"), F.col("source").alias("_s"), F.col("size").alias("_z"), "_copies", "_rows")
     d = docs.withColumn("_size", F.size(words(F.col("text"))).cast("long"))
     d = d.join(picks, F.col("doc_id").eqNullSafe(F.col("_d")) & F.col("source").eqNullSafe(F.col("_s")) & (F.col("_size") == F.col("_z")))
