@@ -41,6 +41,20 @@ def raw(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return body[offsets[0] : offsets[-1]], offsets - offsets[0]
 
 
+def folded(texts: pa.Array) -> pa.Array:
+    """The texts with A-Z in lower case and a full stop or comma after an ASCII letter standing alone: fewer distinct
+    words, for vocabularies that fold case and end words there anyway. Texts with a mark like <| stay as they are."""
+    body, edges = raw(texts)
+    if ((body[:-1] == 0x3C) & (body[1:] == 0x7C)).any():
+        return texts
+    low = _LOWER[body]
+    stop = (low == 0x2E) | (low == 0x2C)
+    at = np.flatnonzero(stop[1:] & (low[:-1] >= 97) & (low[:-1] <= 122)) + 1
+    low = np.insert(low, at, 0x20)
+    edges = edges + np.searchsorted(at, edges)
+    return pa.StringArray.from_buffers(len(texts), pa.py_buffer(edges.astype(np.int32)), pa.py_buffer(low))
+
+
 class Memo:
     """Number sequences of strings, remembered up to `limit` strings: gathers those of many strings at once.
 
@@ -88,9 +102,9 @@ class Memo:
         total = int(ends[-1]) if len(ends) else 0
         return self.flat[np.repeat(self.start[spot] - (ends - lengths), lengths) + np.arange(total)], ends
 
-    def rows(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    def rows(self, texts: pa.Array, fold: bool = False) -> tuple[np.ndarray, np.ndarray]:
         """The numbers of all words of the texts, one after the other, and the offsets of the texts in them."""
-        lists = pc.ascii_split_whitespace(texts)
+        lists = pc.ascii_split_whitespace(folded(texts) if fold else texts)
         coded = lists.values.dictionary_encode()
         first, last = lists.offsets[0].as_py(), lists.offsets[-1].as_py()
         flat, ends = self.gather(self.places(coded.dictionary.to_pylist())[coded.indices.to_numpy()[first:last]])

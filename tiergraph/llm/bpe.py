@@ -224,7 +224,7 @@ class Codec:
         return np.concatenate(parts), lengths
 
     def encode(self, texts: pa.Array) -> pa.ListArray:
-        flat, edges = self.memo.rows(texts)
+        flat, edges = self.memo.rows(texts, fold=True)
         return pa.ListArray.from_arrays(pa.array(edges.astype(np.int32)), pa.array(flat))
 
     def _joined(self, ids: pa.ListArray, strings: pa.Array) -> pa.Array:

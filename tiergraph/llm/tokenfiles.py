@@ -54,7 +54,7 @@ def open_numbers(where: str, name: str, kind) -> np.ndarray:
 
 
 class _Library:
-    """The tokenizers library on whole texts, or word by word with a memory of words."""
+    """The tokenizers library on whole texts, or word by word with a memory of words (see `folded` for what a word is)."""
 
     def __init__(self, spec: str, by_word: bool):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -73,7 +73,7 @@ class _Library:
 
     def rows(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         if self.by_word:
-            return self.memo.rows(texts)
+            return self.memo.rows(texts, fold=True)
         flat, lengths = self.coded(texts.to_pylist())
         return flat, np.concatenate([[0], np.cumsum(lengths)])
 
@@ -84,8 +84,8 @@ _libraries: dict = {}
 def write_tokens(docs: DataFrame, path: str, where: str, end_id: int | None = None, by_word: bool = False, text: str = "text") -> dict:
     """Encodes every whole text with the vocabulary file at `path` and writes the folder `where`; returns the manifest.
 
-    `by_word` encodes each distinct run without ASCII white space once and is for vocabularies whose tokens never
-    hold or depend on white space. Null texts are empty; `end_id` follows each document. Rows of equal doc_id follow
+    `by_word` encodes each distinct word once and is for vocabularies that fold case, drop white space and end words
+    at full stops and commas. Null texts are empty; `end_id` follows each document. Rows of equal doc_id follow
     the order of their texts. An empty table gives parts without documents. One range shuffle by doc_id; the driver
     gets one row for each part, from which the bases are summed.
     """
