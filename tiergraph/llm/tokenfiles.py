@@ -19,7 +19,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .arrow_text import Memo, slices, whole
+from .arrow_text import SLICE, Memo, slices, whole
 from .shared import mapped, new_path
 
 NULL_ID = np.iinfo(np.int64).min
@@ -63,7 +63,19 @@ class _Library:
         self.tokenizer, self.by_word = Tokenizer.from_str(spec), by_word
         self.tokenizer.no_padding()
         self.tokenizer.no_truncation()
-        self.memo = Memo(self.coded)
+        self.model = self.tokenizer.model
+        self.memo = Memo(self.words)
+
+    def words(self, strings: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of distinct words. Small ASCII letters pass the normalizer and the splitter as they are, so such words go
+        to the library's model at once."""
+        ids: list = [[t.id for t in self.model.tokenize(s)] if s.isascii() and s.isalpha() and s.islower() else None for s in strings]
+        others = [i for i, x in enumerate(ids) if x is None]
+        flat, lengths = self.coded([strings[i] for i in others])
+        for i, part in zip(others, np.split(flat, np.cumsum(lengths)[:-1]) if others else [], strict=True):
+            ids[i] = part.tolist()
+        lengths = np.fromiter(map(len, ids), np.int64, len(ids))
+        return np.fromiter((t for x in ids for t in x), np.int32, int(lengths.sum())), lengths
 
     def coded(self, strings: list[str]) -> tuple[np.ndarray, np.ndarray]:
         run = getattr(self.tokenizer, "encode_batch_fast", self.tokenizer.encode_batch)
@@ -108,7 +120,7 @@ def write_tokens(docs: DataFrame, path: str, where: str, end_id: int | None = No
         store, folder = _store(where)
         at, offsets, ids = 0, [np.zeros(1, "<u8")], [np.zeros(0, "<i8")]
         with store.open_output_stream(f"{folder}/.{name}.tokens.{tag}") as out:
-            for b in slices(batches, "text"):
+            for b in slices(batches, "text", 2 * SLICE):
                 flat, edges = library.rows(whole(b.column("text")))
                 if end_id is not None:
                     flat = np.insert(flat, edges[1:], end_id)
