@@ -111,7 +111,7 @@ class Classifier:
     likelihood greatest, and `least` is the probability that no held-out paragraph without a licence reaches.
     """
 
-    def __init__(self, negatives: list[str], seed: int = 7, copies: int = 60, rounds: int = 250):
+    def __init__(self, negatives: list[str], seed: int = 7, copies: int = 40, rounds: int = 60):
         self.families = [NONE, *TEMPLATES]
         rng = np.random.default_rng(seed)
         texts, y = [], []
@@ -132,12 +132,14 @@ class Classifier:
         share = (1 / np.sqrt(size)).astype(np.float32)
         each = np.where(y == 0, 1.0 / max(1, (y == 0).sum()), 1.0 / max(1, (y > 0).sum())).astype(np.float32) * len(y) / 2
         gain = np.full_like(self.weights, 1e-6)
+        order = np.argsort(xs, kind="stable")
+        used, starts = np.unique(xs[order], return_index=True)
+        os, scale = os[order], share[os[order]][:, None]
         truth = np.eye(len(self.families), dtype=np.float32)[y]
         for _ in range(rounds):
             gap = (self._probability(self._scores(x, own, len(texts), size)) - truth) * ((~held) * each / len(y))[:, None]
-            step = np.zeros_like(self.weights)
-            np.add.at(step, xs, gap[os] * share[os][:, None])
-            step += 1e-6 * self.weights
+            step = 1e-6 * self.weights
+            step[used] += np.add.reduceat(gap[os] * scale, starts, axis=0)
             gain += step**2
             self.weights -= 0.3 * step / np.sqrt(gain)
             self.bias -= 0.5 * gap.sum(axis=0)
@@ -236,18 +238,22 @@ def _template_runs() -> tuple[np.ndarray, np.ndarray, tuple[str, ...]]:
     return np.ascontiguousarray(pair[:, 0]), pair[:, 1].astype(np.int64), tuple(f for f, _ in names)
 
 
-def train(docs: DataFrame, sample: int = 500, per_text: int = 12) -> Classifier:
-    """Fits the classifier on varied templates and, as paragraphs without a licence, lines of about `sample` documents
-    (the least hashes of doc_id; the bound of the fit) that share no 3-word run with a template."""
-    rows = docs.where("text is not null").select("doc_id", "text").orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
-    lines = [line for r in rows.select(F.slice(F.split("text", "\n"), 1, per_text).alias("lines")).collect() for line in r["lines"]]
+def train(docs: DataFrame, sample: int = 500, per_text: int = 8) -> Classifier:
+    """Fits the classifier on varied templates and, as paragraphs without a licence, the first 500 characters of
+    the first lines of about `sample` documents (chosen by a hash of doc_id; this bounds the fit, not the scan) that
+    share no 3-word run with a template."""
+    rows = docs.where("text is not null").select("doc_id", "text")
+    space = 1 << 30
+    least = min(space, sample * space // max(1, rows.count()))
+    rows = rows.where(F.pmod(F.xxhash64("doc_id"), F.lit(space)) < least)
+    lines = [line[:500] for r in rows.select(F.slice(F.split("text", "\n"), 1, per_text).alias("lines")).collect() for line in r["lines"]]
     keys = _template_runs()[0]
     clean = []
     for line in lines:
-        body, edges = raw(pa.array([line[:2000]], pa.string()))
+        body, edges = raw(pa.array([line], pa.string()))
         g, _, long = ngrams(np.where(_DROP[body], np.uint8(0x20), body), edges)
         if len(g) and not np.isin(g[long], keys).any():
-            clean.append(line[:2000])
+            clean.append(line)
     return Classifier(clean)
 
 
