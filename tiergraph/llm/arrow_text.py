@@ -9,7 +9,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 #: Bytes of text handled at once; a longer text is handled alone, whole.
-SLICE = 4 << 20
+SLICE = 2 << 20
 
 
 def whole(column) -> pa.Array:

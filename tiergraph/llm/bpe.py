@@ -15,7 +15,7 @@ import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame
 
-from .arrow_text import Memo, slices, whole
+from .arrow_text import SLICE, Memo, slices, whole
 from .shared import mapped
 
 NEVER = 1 << 40
@@ -154,11 +154,11 @@ class Codec:
 
     PIECES = regex.compile(r"\n|'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\p{White_Space}\p{L}\p{N}]+")
 
-    def __init__(self, tables: Tables):
+    def __init__(self, tables: Tables, limit: int = 250_000):
         self.t = tables
         self.byte = byte_letters()
-        self.words = Memo(self.learn)
-        self.memo = Memo(self.chunks)
+        self.words = Memo(self.learn, limit)
+        self.memo = Memo(self.chunks, limit)
         self.marks = regex.compile("(" + "|".join(map(regex.escape, sorted(tables.special, key=len, reverse=True))) + ")") if tables.special else None
         self.tokens = pa.array(tables.strings)
         self.decimals = pa.array([str(i) for i in range(tables.size)])
@@ -223,6 +223,11 @@ class Codec:
             lengths[i] = len(parts[i])
         return np.concatenate(parts), lengths
 
+    def forget(self) -> None:
+        """Drops the remembered words."""
+        self.words.clear()
+        self.memo.clear()
+
     def encode(self, texts: pa.Array) -> pa.ListArray:
         flat, edges = self.memo.rows(texts, fold=True)
         return pa.ListArray.from_arrays(pa.array(edges.astype(np.int32)), pa.array(flat))
@@ -277,6 +282,7 @@ def encode(docs: DataFrame, path: str, text: str = "text") -> DataFrame:
         codec = _codec(shared)
         for b in slices(batches, text):
             yield pa.RecordBatch.from_arrays([*b.columns, codec.encode(whole(b.column(text)))], [*b.schema.names, "ids"])
+        codec.forget()
 
     return mapped(docs, run, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema) + ", ids array<int>")
 
@@ -304,10 +310,11 @@ def digests(docs: DataFrame, path: str, text: str = "text") -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = _codec(shared)
         sha = lambda a: pa.array([hashlib.sha256(x).hexdigest() for x in a.cast(pa.binary()).to_pylist()], pa.string())
-        for b in slices(batches, "text"):
+        for b in slices(batches, "text", 2 * SLICE):
             ids = codec.encode(whole(b.column("text")))
             counts = pc.list_value_length(ids).cast(pa.int64())
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), counts, sha(codec.written(ids)), sha(codec.decode(ids))], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+        codec.forget()
 
     kind = docs.schema["doc_id"].dataType.simpleString()
     return mapped(docs.select("doc_id", docs[text].alias("text")), run, f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string")

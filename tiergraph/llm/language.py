@@ -11,7 +11,7 @@ import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .arrow_text import mixed, raw, slices, whole
+from .arrow_text import SLICE, mixed, raw, slices, whole
 from .shared import mapped
 
 #: Bytes of an n-gram (within lower-cased words and one space around them), hash functions, and bits of the filter for
@@ -137,7 +137,7 @@ def train(docs: DataFrame, sample: int = 4000, least_share: float = 2e-5, most_l
             held.clear()
             return pa.RecordBatch.from_arrays([pa.array((keys >> np.uint64(32)).astype(np.int32)), pa.array((keys & np.uint64(0xFFFFFFFF)).astype(np.int64)), pa.array(n.astype(np.int64))], ["lang", "gram", "n"])
 
-        for b in slices(batches):
+        for b in slices(batches, limit=SLICE // 2):
             g, edges = grams(whole(b.column("text")))
             own = np.array([number[x] for x in b.column("lang").to_pylist()], np.uint64)
             held.append(np.repeat(own, np.diff(edges)) << np.uint64(32) | g)
@@ -158,7 +158,7 @@ def identify(docs: DataFrame, model: Model, text: str = "text") -> DataFrame:
     docs = docs.drop("lang_pred", "score")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in slices(batches, text):
+        for b in slices(batches, text, SLICE // 2):
             names, score = shared.value.predict(whole(b.column(text)))
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(names, pa.string()), pa.array(score, pa.float64())], [*b.schema.names, "lang_pred", "score"])
 

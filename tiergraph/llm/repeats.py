@@ -25,6 +25,8 @@ from .suffixes import repeated_windows
 SPREAD, RANKED, STEP = 200, 16, 32
 #: Members of a group beyond which its windows are compared one start at a time, as whole keys, by Spark's aggregation.
 CROWD = 512
+#: Bytes of text handled at once: some twenty numbers of 8 bytes are held for each.
+HELD = 1 << 20
 
 _rng = np.random.Generator(np.random.PCG64(77))
 _TABLES = [_rng.integers(1, 1 << 63, 256, np.uint64) * np.uint64(2) + np.uint64(1) for _ in range(2)]
@@ -35,9 +37,11 @@ _grown: dict[int, np.ndarray] = {}
 def _powers(base: int, n: int) -> np.ndarray:
     have = _grown.get(base)
     if have is None or len(have) < n:
-        have = np.full(max(n, 1 << 12), np.uint64(base))
+        have = np.full(max(n, HELD + 64), np.uint64(base))
         have[0] = 1
-        _grown[base] = have = have.cumprod(dtype=np.uint64)
+        have = have.cumprod(dtype=np.uint64)
+        if len(have) <= 2 * HELD:
+            _grown[base] = have
     return have
 
 
@@ -154,7 +158,7 @@ def repeated_starts(docs: DataFrame, length: int = 400) -> DataFrame:
     texts = docs.select("text", "th", "n_bytes").where(F.col("n_bytes") >= length)
 
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in slices(batches):
+        for b in slices(batches, limit=HELD):
             x = anchors(*raw(whole(b.column("text"))), length, spread)
             t = pa.array(x["text"])
             yield pa.RecordBatch.from_arrays([pa.array(x["core"]), pa.array(x["ctx"]), b.column("th").take(t), b.column("n_bytes").take(t), *[pa.array(x[k].astype(np.int32)) for k in ("lo", "cnt", "dist")]], ["core", "ctx", "th", "n_bytes", "lo", "cnt", "dist"])
@@ -172,7 +176,7 @@ def repeated_starts(docs: DataFrame, length: int = 400) -> DataFrame:
     read = texts.join(per_text, ["th", "n_bytes"]).dropDuplicates(["th", "n_bytes"])
 
     def spell(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in slices(batches):
+        for b in slices(batches, limit=HELD):
             body, edges = raw(whole(b.column("text")))
             lists = b.column("runs")
             runs, n = lists.flatten(), np.diff(lists.offsets.to_numpy())
@@ -251,7 +255,7 @@ def remove_repeats(docs: DataFrame, length: int = 400, text: str = "text", diges
     others = [f for f in joined.schema.fields if f.name not in ("text", "n_bytes", "runs")]
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in slices(batches):
+        for b in slices(batches, limit=HELD):
             left, removed, spans = [], [], []
             for x, runs in zip(whole(b.column("text")).cast(pa.binary()).to_pylist(), b.column("runs").to_pylist(), strict=True):
                 s = _covered(x, runs, length)

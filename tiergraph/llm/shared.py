@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import tempfile
 import uuid
 import zipfile
@@ -44,20 +45,45 @@ def ship(spark: SparkSession) -> None:
     context._tiergraph_shipped = True
 
 
+def release() -> None:
+    """Gives freed memory of this Python worker back: workers live on from task to task beside the executor's heap."""
+    import ctypes
+    import gc
+
+    import pyarrow as pa
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
 def mapped(df: DataFrame, run, schema: str) -> DataFrame:
-    """`df.mapInArrow` with this package at hand on the executors."""
+    """`df.mapInArrow` with this package at hand on the executors; a task that ends gives its memory back."""
     ship(df.sparkSession)
-    return df.mapInArrow(run, schema)
+
+    def tidy(batches):
+        try:
+            yield from run(batches)
+        finally:
+            release()
+
+    return df.mapInArrow(tidy, schema)
 
 
 def new_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark).rstrip('/')}/tiergraph/{name}-{uuid.uuid4().hex}"
 
 
-def kept(df: DataFrame, name: str, compression: str = "zstd") -> DataFrame:
-    """`df` written once as a table in the shared folder and read back: its lineage is cut and executors may go."""
+def kept(df: DataFrame, name: str, compression: str = "zstd", narrow: bool = False) -> DataFrame:
+    """`df` written once as a table in the shared folder and read back: its lineage is cut and executors may go.
+
+    A `narrow` table, of few bytes for each document, is written by an eighth of the tasks: its rounds are short.
+    """
     spark = df.sparkSession
     path = new_path(spark, name)
+    if narrow:
+        df = df.coalesce(max(1, -(-int(spark.conf.get("spark.sql.shuffle.partitions")) // 8)))
     df.write.option("compression", compression).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
