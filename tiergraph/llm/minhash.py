@@ -103,65 +103,112 @@ def components(edges: DataFrame) -> DataFrame:
     """(v, label): the least number reachable from each vertex of the links (a, b). Labels spread to neighbours and are
     followed to their own labels, so the rounds grow with the logarithm of the longest path in practice; each round is
     a written table."""
-    both = kept(edges.select("a", "b").union(edges.select("b", "a")).distinct(), "links")
-    labels = kept(both.groupBy(F.col("a").alias("v")).agg(F.least(F.min("b"), F.col("v")).alias("label")), "labels")
+    both = kept(edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "links", narrow=True)
+    labels = kept(both.groupBy(F.col("a").alias("v")).agg(F.least(F.min("b"), F.col("v")).alias("label")), "labels", narrow=True)
     while True:
         around = labels.select(F.col("v").alias("b"), F.col("label").alias("near"))
         least = both.join(around, "b").groupBy(F.col("a").alias("v")).agg(F.min("near").alias("near"))
         step = labels.join(least, "v").select("v", F.least("label", "near").alias("new"), F.col("label").alias("old"))
         target = labels.select(F.col("v").alias("new"), F.col("label").alias("next"))
         # a label is a vertex of its own component, so its label is there
-        labels = kept(step.join(target, "new").select("v", F.least("new", "next").alias("label"), "old"), "labels")
+        labels = kept(step.join(target, "new").select("v", F.least("new", "next").alias("label"), "old"), "labels", narrow=True)
         if labels.where(F.col("label") != F.col("old")).limit(1).count() == 0:
             return labels.drop("old")
         labels = labels.drop("old")
 
 
-def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, pivots: int = 16) -> DataFrame:
+def _linkable(percent: int, size, other, cap):
+    """Whether a set of `size`, of which `cap` elements can be shared at all, can be similar enough to one of `other`."""
+    return percent * (F.col(size) + F.col(other)) <= (100 + percent) * F.col(cap)
+
+
+def _open(members: DataFrame) -> DataFrame:
+    """Members of the buckets that still hold two components."""
+    mixed_keys = members.groupBy("key").agg(F.min("label").alias("_low"), F.max("label").alias("_high")).where("_low < _high").select("key")
+    return members.join(mixed_keys, "key", "left_semi")
+
+
+def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """The pairs (a, b) whose whole sets are similar enough."""
+    left, right = (sets.select(F.col("v").alias(c), F.col("shingles").alias(f"s{c}")) for c in "ab")
+    both = F.size(F.array_intersect("sa", "sb"))
+    close = pairs.join(left, "a").join(right, "b")
+    return kept(close.where(100 * both >= percent * (F.size("sa") + F.size("sb") - both)).select("a", "b"), "new-links")
+
+
+def _pair(x: str, y: str) -> list:
+    return [F.least(x, y).alias("a"), F.greatest(x, y).alias("b")]
+
+
+def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, pivots: int = 16, rare: int = 16) -> DataFrame:
     """Class of each document under links of at least `percent` % Jaccard similarity of shingle sets of `width` words.
 
     Returns doc_id, n_shingles, component_id (the least doc_id reachable over links), kept (doc_id is it). Documents
-    with equal sets are one vertex, so groups of copies cost nothing further. Vertices that share a band are compared
-    with pivots of their bucket (the least vertex at first, later one of each of `pivots` residues) as long as the
-    bucket holds two components with a pair not compared: no bucket is capped and no link between buckets' members is
-    lost, yet no round emits more than `pivots` rows a member. Links are confirmed on the whole sets, read again for
-    the candidates only. Texts without words are alone. A null doc_id is alone, with a null class, and kept.
+    with equal sets are one vertex, so groups of copies cost nothing further.
+
+    Vertices that share a band are candidates of each other. First each is compared with one pivot of its bucket, the
+    vertex with the most company in its buckets, which is near the middle of a family of copies. In buckets that still
+    hold two components, pairs that share a rare element (in at most `rare` open vertices) are compared next. A pair
+    that shares none can only link if the elements of either that aren't rare suffice, so vertices for which they fall
+    short of the smallest set of the bucket leave it. What is left meets further pivots of the bucket, from the smallest
+    components on and four times as many each round, until all pairs of different components are compared or excluded:
+    no bucket is capped and no link between members of a bucket is lost.
+    Links are confirmed on the whole sets, which are read again for the candidates only.
+
+    Texts without words are alone. A null doc_id is alone, with a null class, and kept. Repeated rows are copies of
+    each other. An empty table gives no rows.
     """
     rows = kept(describe(docs, width), "sketches")
     named = rows.where("sig is not null and doc_id is not null")
-    heads = kept(named.groupBy("sig").agg(F.min("doc_id").alias("least"), F.first("bands").alias("bands")).withColumn("v", F.monotonically_increasing_id()), "vertices")
-    placed = heads.select("v", F.explode("bands").alias("key"))
-    shared = placed.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key")
-    members = kept(placed.join(shared, "key", "left_semi"), "buckets")
-    wanted = heads.join(members.select("v").distinct(), "v", "left_semi").select("v", "sig", F.col("least").alias("doc_id"))
+    heads = kept(named.groupBy("sig").agg(F.min("doc_id").alias("least"), F.first("bands").alias("bands"), F.first("n_shingles").alias("size")).withColumn("v", F.monotonically_increasing_id()), "vertices")
+    placed = heads.select("v", "size", F.explode("bands").alias("key"))
+    shared = placed.groupBy("key").agg(F.count(F.lit(1)).alias("company")).where("company > 1")
+    members = kept(placed.join(shared, "key"), "buckets")
+    company = members.groupBy("v").agg(F.sum("company").alias("score"))
+    wanted = heads.join(company.select("v"), "v", "left_semi").select("v", "sig", F.col("least").alias("doc_id"))
     texts = docs.select("doc_id", "text").join(wanted.select("doc_id"), "doc_id", "left_semi")
     found = sets_of(texts, width).dropDuplicates(["sig"])
     sets = kept(wanted.select("v", "sig").join(found, "sig").select("v", "shingles"), "sets")
-    labels = links = None
-    classes = 1
-    while True:
-        now = members if labels is None else members.join(labels, "v", "left").select("key", "v", F.coalesce("label", "v").alias("label"))
-        now = now if labels is not None else now.withColumn("label", F.col("v"))
-        mixed_keys = now.groupBy("key").agg(F.min("label").alias("_low"), F.max("label").alias("_high")).where("_low < _high").select("key")
-        now = kept(now.join(mixed_keys, "key", "left_semi"), "open")
-        chosen = kept(now.groupBy("key", F.pmod("v", F.lit(classes)).alias("_class")).agg(F.min(F.struct("v", "label")).alias("p")).select("key", F.col("p.v").alias("pivot"), F.col("p.label").alias("plabel")), "pivots")
-        pairs = now.join(chosen, "key").where("label != plabel").select(F.least("v", "pivot").alias("a"), F.greatest("v", "pivot").alias("b")).distinct()
-        pairs = kept(pairs, "pairs")
-        if pairs.limit(1).count() == 0:
-            break
-        left, right = (sets.select(F.col("v").alias(c), F.col("shingles").alias(f"s{c}")) for c in "ab")
-        both = F.size(F.array_intersect("sa", "sb"))
-        close = pairs.join(left, "a").join(right, "b").where(F.least(F.size("sa"), F.size("sb")) * 100 >= percent * F.greatest(F.size("sa"), F.size("sb")))
-        new = close.where(100 * both >= percent * (F.size("sa") + F.size("sb") - both)).select("a", "b")
-        links = kept(new if links is None else links.union(new), "links")
+
+    now = kept(members.select("key", "v", "size").join(company, "v").withColumns({"label": F.col("v"), "cap": F.col("size")}), "open", narrow=True)
+    links = labels = None
+
+    def relabelled(open_: DataFrame, pairs: DataFrame) -> DataFrame:
+        """The open members with the labels that the confirmed pairs bring."""
+        nonlocal links, labels
+        new = _confirmed(pairs, sets, percent)
+        if links is not None and not new.limit(1).count():
+            return open_
+        links = new if links is None else links.union(new)
         labels = components(links)
-        members = kept(now.drop("label").join(chosen.select("key", F.col("pivot").alias("v")), ["key", "v"], "left_anti"), "rest")
-        classes = pivots
+        return open_.drop("label").join(labels, "v", "left").withColumn("label", F.coalesce("label", "v"))
+
+    first, classes = True, 1
+    while now.limit(1).count():
+        small = F.lit(0) if first else -F.col("_rows")
+        ranked = now if first else now.join(now.groupBy("label").agg(F.count(F.lit(1)).alias("_rows")), "label")
+        best = F.max(F.struct(small.alias("small"), "score", "v", "label", "size", "cap")).alias("p")
+        chosen = ranked.groupBy("key", F.pmod("v", F.lit(classes)).alias("_class")).agg(best)
+        chosen = kept(chosen.select("key", F.col("p.v").alias("pivot"), F.col("p.label").alias("plabel"), F.col("p.size").alias("psize"), F.col("p.cap").alias("pcap")), "pivots", narrow=True)
+        fits = (F.col("label") != F.col("plabel")) & (F.least("size", "psize") * 100 >= percent * F.greatest("size", "psize")) & _linkable(percent, "size", "psize", "cap") & _linkable(percent, "psize", "size", "pcap")
+        pairs = now.withColumnRenamed("key", "_key").join(chosen, (F.col("_key") == F.col("key")) & fits).select(*_pair("v", "pivot")).distinct()
+        rest = kept(_open(relabelled(now.join(chosen.select("key", F.col("pivot").alias("v")), ["key", "v"], "left_anti"), pairs)), "open", narrow=True)
+        if not rest.limit(1).count():
+            break
+        own = kept(sets.join(rest.select("v", "label", "size").distinct(), "v").select("v", "label", "size", F.explode("shingles").alias("x")), "elements")
+        few = kept(own.groupBy("x").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") <= rare), "rare")
+        held = own.join(few.where("n > 1").select("x"), "x", "left_semi")
+        pairs = held.join(held.select("x", F.col("v").alias("w"), F.col("label").alias("wlabel"), F.col("size").alias("wsize")), "x").where(F.expr("v < w and label != wlabel") & (F.least("size", "wsize") * 100 >= percent * F.greatest("size", "wsize"))).select(*_pair("v", "w")).distinct()
+        rest = relabelled(rest, pairs)
+        scarce = own.join(few.select("x"), "x", "left_semi").groupBy("v").agg(F.count(F.lit(1)).alias("scarce"))
+        least = rest.groupBy("key").agg(F.min("size").alias("least"))
+        capped = rest.join(scarce, "v", "left").withColumn("cap", F.col("size") - F.coalesce("scarce", F.lit(0))).drop("scarce").join(least, "key")
+        now = kept(_open(capped.where(_linkable(percent, "size", "least", "cap")).drop("least")), "open", narrow=True)
+        first, classes = False, pivots if first else 4 * classes
     known = heads.select("sig", "v", "least")
     if labels is not None:
         known = known.join(labels, "v", "left").withColumn("label", F.coalesce("label", "v"))
-        least = known.groupBy("label").agg(F.min("least").alias("component_id"))
-        known = known.join(least, "label")
+        known = known.join(known.groupBy("label").agg(F.min("least").alias("component_id")), "label")
     else:
         known = known.withColumn("component_id", F.col("least"))
     known = kept(known.select("sig", "component_id"), "classes")
