@@ -231,6 +231,19 @@ def test_quality_finds_junk(spark):
     assert q.join(labels, "doc_id").where("quality = 1 and not kept and not base_failed").count() == 0
 
 
+def test_common_words_alone_reject(spark):
+    rng = random.Random(6)
+    common = "the of and in that is to a for it".split()
+    rare = ["".join(rng.choice("bcdfglmnprst") + rng.choice("aeiou") for _ in range(4)) for _ in range(400)]
+    line = lambda share: " ".join(rng.choice(common if rng.random() < share else rare) for _ in range(120))
+    texts = [line(0.35) for _ in range(60)] + [line(0), line(1)]
+    q = quality.quality(spark.createDataFrame([(k, t, "en") for k, t in enumerate(texts)], "doc_id long, text string, lang string"), common=10)
+    got = {r["doc_id"]: r for r in q.collect()}
+    assert all(got[k]["kept"] for k in range(60))
+    for k in (60, 61):
+        assert not got[k]["kept"] and not got[k]["base_failed"] and got[k]["js_class"] <= 0.22 and got[k]["js_words"] < 0.75
+
+
 def test_mixing(docs, rows, none):
     got = mixing.mix(docs).collect()
     assert len(got) == len(rows)

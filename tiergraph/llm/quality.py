@@ -113,13 +113,14 @@ def js_distance(p: Column, q: Column) -> Column:
     return bind(F.struct(total(p).alias("p"), total(q).alias("q")), of)
 
 
-def quality(docs: DataFrame, common: int = 24, class_limit: float = 0.22, word_limit: float = 0.75, least_chars: int = 100, least_words: int = 50) -> DataFrame:
+def quality(docs: DataFrame, common: int = 24, class_limit: float = 0.22, word_limit: float = 0.4, least_chars: int = 100, least_words: int = 50) -> DataFrame:
     """Base rules and the divergence verdict for each document.
 
     A document is held against its language's reference, or against the pooled one where its language is null or rare.
     Texts under `least_chars` characters or `least_words` words are too short for the histogram in question, which then
-    has no say. `kept` is false for base_failed (under 10 words, or over 20 % of them in repeated windows) and for a
-    distance above its limit. A null or empty text has no words and fails; repeated rows are judged alike.
+    has no say. `kept` is false for base_failed (under 10 words, or over 20 % of them in repeated windows), for a
+    distance above its limit, and for a text of `least_words` or more with none of the reference's common words, whose
+    distance depends on the share of these words in the reference and can be under any fixed limit. A null or empty text has no words and fails; repeated rows are judged alike.
     """
     feats = kept(features(docs), "features")
     refs = kept(references(feats, common), "references")
@@ -129,13 +130,15 @@ def quality(docs: DataFrame, common: int = 24, class_limit: float = 0.22, word_l
     counts = [F.coalesce(F.size("short") - F.size(F.array_remove("short", F.get("ref_words", F.lit(k)))), F.lit(0)).cast("double") for k in range(common)]
     hist = F.slice(F.array(*counts), F.lit(1), F.greatest(F.coalesce(F.size("ref_words"), F.lit(0)), F.lit(1)))
     hist = bind(hist, lambda h: F.concat(h, F.array(F.col("n_words") - F.aggregate(h, F.lit(0.0), lambda a, x: a + x))))
+    none = (F.col("n_words") >= least_words) & (F.size("ref_words") > 0) & (F.element_at("_hist", -1) == F.col("n_words"))
     failed = (F.col("n_words") < 10) | (100 * F.col("n_repeat_words") > 20 * F.col("n_words"))
-    out = joined.withColumns(
+    out = joined.withColumn("_hist", hist).withColumns(
         {
             "base_failed": failed,
             "js_class": F.when(F.col("n_chars") >= least_chars, js_distance(_classes(), F.col("ref_classes"))).otherwise(0.0),
-            "js_words": F.when((F.col("n_words") >= least_words) & F.col("ref_words").isNotNull(), js_distance(hist, F.col("ref_counts"))).otherwise(0.0),
+            "no_common": F.coalesce(none, F.lit(False)),
+            "js_words": F.when((F.col("n_words") >= least_words) & F.col("ref_words").isNotNull(), js_distance(F.col("_hist"), F.col("ref_counts"))).otherwise(0.0),
         }
     )
-    verdict = ~F.col("base_failed") & (F.col("js_class") <= class_limit) & (F.col("js_words") <= word_limit)
+    verdict = ~F.col("base_failed") & (F.col("js_class") <= class_limit) & (F.col("js_words") <= word_limit) & ~F.col("no_common")
     return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", verdict.alias("kept"), F.round("js_class", 9).alias("js_class"), F.round("js_words", 9).alias("js_words"))
