@@ -281,6 +281,23 @@ def test_licences(spark, none):
     assert licences.scan(none, model).count() == 0
 
 
+def test_planted_notices(spark):
+    prose = "Plain prose of a document that says nothing of the kind, over and over, as prose does."
+    want = {
+        "All rights reserved.": "proprietary",
+        "Copyright 2021 the authors. All rights reserved.": "proprietary",
+        "Released under the MIT License.": "mit",
+        "Licensed under the Apache License, Version 2.0.": "apache-2.0",
+        "This work is licensed under the GNU General Public License, version 3.": "gpl-3.0",
+        "Licensed under CC BY-NC 4.0.": "cc-by-nc",
+        "Copyright 2021. All rights reserved. Licensed under the MIT License.": "mit",
+        "All rights reserved.\nReleased under the BSD License.": "bsd",
+        "He said that all the rights are reserved for them.": "none",
+    }
+    d = spark.createDataFrame([(k, f"{prose}\n{t}\n{prose}") for k, t in enumerate(want)], "doc_id long, text string")
+    assert [r["licence"] for r in licences.scan(d).orderBy("doc_id").collect()] == list(want.values())
+
+
 def test_pipeline(spark):
     import corpus_pipeline as p
 

@@ -67,6 +67,10 @@ TEMPLATES = {
         "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.",
     ],
     "proprietary": [
+        "All rights reserved.",
+        "Alle Rechte vorbehalten.",
+        "Tous droits réservés.",
+        "Todos los derechos reservados.",
         "All rights reserved. No part of this publication may be reproduced without prior written permission.",
         "This document is proprietary and confidential. Unauthorized copying is prohibited.",
     ],
@@ -77,6 +81,8 @@ TEMPLATES = {
 AROUND = "this work the software file code project text page document is are was and of to a in it by copyright 2019 2021 2024 author authors contributors all see full notice terms for details".split()
 
 BUCKETS, NONE = 1 << 16, "none"
+#: Public licences are often given beside a reserved-rights line: this family is named only where no other is confirmed.
+RESERVED = "proprietary"
 _DROP = np.zeros(256, bool)
 _DROP[[ord(c) for c in "\"'(),.:;!?[]{}<>*#$%&|_"]] = True
 
@@ -216,11 +222,11 @@ class Classifier:
         best = p[:, 1:].max(axis=1)
         near: dict[int, tuple[float, str]] = {}
         for (a, t), s in share.items():
-            near[a] = max(near.get(a, (0.0, "")), (s, families[t]))
+            near[a] = max(near.get(a, (0.0, "")), (s, families[t]), key=lambda v: (v[0] >= 0.8, v[1] != RESERVED, v))
         for i in sorted({*np.flatnonzero(best >= self.least).tolist(), *[a for a, (s, _) in near.items() if s >= 0.8]}):
             family = self.families[1 + int(p[i, 1:].argmax())]
             own_share = max((s for (a, t), s in share.items() if a == i and families[t] == family), default=0.0) if i in near else 0.0
-            if near.get(i, (0.0, ""))[0] >= 0.8 and best[i] < self.least:
+            if near.get(i, (0.0, ""))[0] >= 0.8 and (best[i] < self.least or family == RESERVED):
                 family, own_share = near[i][1], near[i][0]
             confirmed = own_share >= 0.8
             if confirmed or best[i] >= self.least:
@@ -258,8 +264,8 @@ def train(docs: DataFrame, sample: int = 500, per_text: int = 8) -> Classifier:
 
 
 def scan(docs: DataFrame, model: Classifier | None = None) -> DataFrame:
-    """The licences of each document: doc_id, licence (the family of the surest confirmed paragraph; `unknown` if all
-    found are unconfirmed; `none`), score, n_paragraphs found, and `found array<struct<line,family,score,share>>`.
+    """The licences of each document: doc_id, licence (the family of the surest confirmed paragraph, `proprietary`
+    only where no other is confirmed; `unknown` if all found are unconfirmed; `none`), score, n_paragraphs found, and `found array<struct<line,family,score,share>>`.
 
     Whole texts are scanned, paragraph by paragraph (a line is one). Null and empty texts have `none`; repeated rows
     are scanned alike; an empty table gives no rows. No shuffle: the classifier (4 MB) is a broadcast of fixed size.
@@ -270,7 +276,7 @@ def scan(docs: DataFrame, model: Classifier | None = None) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
             found = shared.value.scan(whole(b.column("text")))
-            sure = [max(((f, p) for _, f, p, _ in x if f != "unknown"), key=lambda v: (v[1], v[0]), default=("unknown", max(p for *_, p, _ in x)) if x else ("none", 0.0)) for x in found]
+            sure = [max(((f, p) for _, f, p, _ in x if f != "unknown"), key=lambda v: (v[0] != RESERVED, v[1], v[0]), default=("unknown", max(p for *_, p, _ in x)) if x else ("none", 0.0)) for x in found]
             lists = pa.array([[dict(zip(("line", "family", "score", "share"), v, strict=True)) for v in x] for x in found], kind)
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([f for f, _ in sure], pa.string()), pa.array([p for _, p in sure], pa.float64()), pa.array([len(x) for x in found], pa.int64()), lists], ["doc_id", "licence", "score", "n_paragraphs", "found"])
 
