@@ -298,6 +298,48 @@ def test_planted_notices(spark):
     assert [r["licence"] for r in licences.scan(d).orderBy("doc_id").collect()] == list(want.values())
 
 
+WRAPPED = {
+    "mit": """Permission is hereby granted, free of charge, to any person obtaining a
+copy of this software and associated documentation files (the "Software"),
+to deal in the Software without restriction, including without limitation""",
+    "apache-2.0": """Licensed under the Apache License, Version 2.0 (the "License"); you may
+not use this file except in compliance with the License.""",
+    "bsd": """Copyright (c) 2019, the authors. All rights reserved.
+Redistribution and use in source and binary forms, with or without
+modification, are permitted provided that the following conditions
+are met:""",
+    "gpl-2.0": """This program is free software; you can redistribute it and/or modify it
+under the terms of the GNU General Public License as published by the
+Free Software Foundation; either version 2 of the License, or (at your
+option) any later version.""",
+    "gpl-3.0": """it under the terms of the GNU General Public License as published by
+the Free Software Foundation, either version 3 of the License, or
+(at your option) any later version.""",
+    "lgpl": """under the terms of the GNU Lesser General Public License as published
+by the Free Software Foundation; either version 2.1 of the License, or
+(at your option) any later version.""",
+    "mpl-2.0": """This Source Code Form is subject to the terms of the Mozilla
+Public License, v. 2.0.""",
+    "cc-by-sa": """This work is licensed under a Creative Commons
+Attribution-ShareAlike 4.0 International License.""",
+    "proprietary": "Copyright 2020. All rights\nreserved.",
+}
+
+
+def test_wrapped_notices(spark):
+    prose = "Plain prose of a document that says nothing of the kind, over and over, as prose does."
+    texts, want = [], []
+    for family, t in WRAPPED.items():
+        for mark in ("", "// ", " * ", "# ", "-- "):
+            texts.append("\n".join([prose, *(mark + x for x in t.split("\n")), prose]))
+            want.append(family)
+    apart = WRAPPED["mit"].replace("\n", "\n\n" + prose + "\n\n")
+    d = spark.createDataFrame(list(enumerate([*texts, apart])), "doc_id long, text string")
+    got = licences.scan(d).orderBy("doc_id").collect()
+    assert [r["licence"] for r in got[:-1]] == want and got[-1]["licence"] != "mit"
+    assert got[0]["found"][0]["line"] == 1 and got[0]["found"][0]["share"] >= 0.8
+
+
 def test_pipeline(spark):
     import corpus_pipeline as p
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections import Counter
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -18,6 +19,7 @@ TEMPLATES = {
     "agpl-3.0": [
         "licensed under the GNU Affero General Public License, version 3",
         "either version 3 of the GNU Affero General Public License, or (at your option) any later version.",
+        "under the terms of the GNU Affero General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
     ],
     "apache-2.0": [
         "licensed under the Apache License, Version 2.0",
@@ -48,6 +50,7 @@ TEMPLATES = {
     "gpl-2.0": [
         "licensed under the GNU General Public License, version 2",
         "either version 2 of the License, or (at your option) any later version.",
+        "under the terms of the GNU General Public License as published by the Free Software Foundation; either version 2 of the License, or (at your option) any later version.",
     ],
     "gpl-3.0": [
         "licensed under the GNU General Public License, version 3",
@@ -56,6 +59,9 @@ TEMPLATES = {
     "lgpl": [
         "licensed under the GNU Lesser General Public License, version 2.1",
         "licensed under the GNU Lesser General Public License, version 3",
+        "under the terms of the GNU Lesser General Public License as published by the Free Software Foundation; either version 2.1 of the License, or (at your option) any later version.",
+        "under the terms of the GNU Lesser General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
+        "under the terms of the GNU Library General Public License as published by the Free Software Foundation; either version 2 of the License, or (at your option) any later version.",
     ],
     "mit": [
         "released under the MIT License",
@@ -88,8 +94,15 @@ _DROP[[ord(c) for c in "\"'(),.:;!?[]{}<>*#$%&|_"]] = True
 
 
 def paragraphs(body: np.ndarray, edges: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Bytes of texts with punctuation as spaces, and the edges of their lines (each text begins one)."""
+    """Bytes of texts with punctuation and the marks that comment lines begin with as spaces, and the edges of their
+    lines (each text begins one)."""
     clean = np.where(_DROP[body], np.uint8(0x20), body)
+    mark = np.flatnonzero((clean == 0x2F) | (clean == 0x2D))  # / and - that no word precedes, up to four in a row
+    for _ in range(4):
+        mark = mark[(mark == 0) | (clean[mark - 1] == 0x20) | (clean[mark - 1] == 0x0A)]
+        clean[mark] = 0x20
+        mark = mark[mark + 1 < len(clean)] + 1
+        mark = mark[(clean[mark] == 0x2F) | (clean[mark] == 0x2D)]
     cuts = np.union1d(edges, np.flatnonzero(body == 0x0A))
     return clean, cuts.astype(np.int64)
 
@@ -97,7 +110,10 @@ def paragraphs(body: np.ndarray, edges: np.ndarray) -> tuple[np.ndarray, np.ndar
 def ngrams(body: np.ndarray, cuts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Hashes of the 1-, 2- and 3-word runs within each paragraph, the paragraph of each, and which are of 3 words."""
     h, _, upto = word_hashes(body, cuts)
-    owner = np.repeat(np.arange(len(cuts) - 1), np.diff(upto))
+    return _ngrams(h, np.repeat(np.arange(len(cuts) - 1), np.diff(upto)))
+
+
+def _ngrams(h: np.ndarray, owner: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     out, own, long = [h], [owner], [np.zeros(len(h), bool)]
     run = h
     for k in (1, 2):
@@ -110,6 +126,22 @@ def ngrams(body: np.ndarray, cuts: np.ndarray) -> tuple[np.ndarray, np.ndarray,
     return np.concatenate(out), np.concatenate(own), np.concatenate(long)
 
 
+def _windows(at: np.ndarray, run: np.ndarray, total: int) -> Iterator[tuple[int, int, int]]:
+    """Disjoint ranges of words, from the first run's first to the last run's last, in which 0.8 of a template's `total`
+    runs are found, and how many are: hits (word, run) in ascending order, a range at most twice the template."""
+    i, seen = 0, Counter()
+    for j in range(len(at)):
+        seen[run[j]] += 1
+        while at[j] - at[i] > 2 * total + 8 or seen[run[i]] > 1:
+            seen[run[i]] -= 1
+            if not seen[run[i]]:
+                del seen[run[i]]
+            i += 1
+        if len(seen) >= 0.8 * total and (j + 1 == len(at) or at[j + 1] - at[i] > 2 * total + 8 or run[j + 1] in seen):
+            yield int(at[i]), int(at[j]) + 2, len(seen)
+            i, seen = j + 1, Counter()
+
+
 class Classifier:
     """Logistic regression over hashed word n-grams, one class a family and one for no licence.
 
@@ -193,8 +225,10 @@ class Classifier:
         calibrated one or no template confirms), probability, and share of the nearest template that is there."""
         body, edges = raw(texts)
         clean, cuts = paragraphs(body, edges)
-        g, own, long = ngrams(clean, cuts)
         n = len(cuts) - 1
+        words, _, upto = word_hashes(clean, cuts)
+        line = np.repeat(np.arange(n), np.diff(upto))
+        g, own, long = _ngrams(words, line)
         found: list[list[tuple[int, str, float, float]]] = [[] for _ in range(len(texts))]
         if not n or not len(g):
             return found
@@ -232,8 +266,49 @@ class Classifier:
             if confirmed or best[i] >= self.least:
                 d = int(line_of[i])
                 found[d].append((int(i - first_line[d]), family if confirmed else "unknown", float(best[i]), own_share))
+        for first, last, family, s in self._wrapped(words, line, upto, np.isin(cuts[:-1], edges)):
+            d, a, b = int(line_of[first]), int(first - first_line[line_of[first]]), int(last - first_line[line_of[first]])
+            inside = [x for x in found[d] if a <= x[0] <= b]
+            x, whose, _ = _ngrams(words[upto[first] : upto[last + 1]], np.zeros(upto[last + 1] - upto[first], np.int64))
+            score = self._probability(self._scores((x >> np.uint64(48)).astype(np.int64), whose, 1, np.array([len(x)])) / self.temperature)[0, 1:].max()
+            # lines that confirm another family, or begin or end beside the notice, stay paragraphs of their own
+            others = [x for x in found[d] if not a <= x[0] <= b or x[1] not in ("unknown", family)]
+            found[d] = sorted([*others, (a, family, max([float(score), *[x[2] for x in inside if x[1] == family]]), s)])
         return found
 
+    def _wrapped(self, words: np.ndarray, line: np.ndarray, upto: np.ndarray, begins: np.ndarray) -> list[tuple[int, int, str, float]]:
+        """Notices wrapped over lines: first and last line, family and template share of each. Runs cross the ends of
+        consecutive lines with words of one text; where notices overlap, the one of which most is there is it."""
+        keys, template, families = self.runs
+        if len(words) < 3:
+            return []
+        block = np.cumsum(begins | (np.diff(upto) == 0))[line]
+        step = mixed(words[:-1] * np.uint64(0x9E3779B97F4A7C15) + words[1:])
+        tri = mixed(step[:-1] * np.uint64(0x9E3779B97F4A7C15) + words[2:])
+        first, last = np.searchsorted(keys, tri, side="left"), np.searchsorted(keys, tri, side="right")
+        at = np.flatnonzero((last > first) & (block[:-2] == block[2:]))
+        many = (last - first)[at]
+        spot = np.repeat(first[at] - (np.cumsum(many) - many), many) + np.arange(many.sum())
+        at, t = np.repeat(at, many), template[spot]
+        order = np.lexsort((at, t, block[at]))
+        at, t, spot = at[order], t[order], spot[order]
+        edge = np.flatnonzero(np.r_[True, (t[1:] != t[:-1]) | (block[at[1:]] != block[at[:-1]]), True]) if len(at) else np.zeros(1, np.int64)
+        total = np.bincount(template)
+        seen = []
+        for a, b in zip(edge[:-1], edge[1:], strict=True):
+            k = int(t[a])
+            if b - a >= 0.8 * total[k] and line[at[a]] != line[at[b - 1] + 2]:
+                for x, y, n in _windows(at[a:b], spot[a:b], int(total[k])):
+                    if line[x] != line[y]:
+                        seen.append((n, n / float(total[k]), families[k], x, y))
+        out: list[tuple[int, int, str, float]] = []
+        taken: list[tuple[int, int]] = []
+        for _, s, family, x, y in sorted(seen, key=lambda v: (v[0] * v[1], v[2]), reverse=True):
+            if all(y < a or x > b for a, b in taken):
+                taken.append((x, y))
+                out.append((int(line[x]), int(line[y]), family, s))
+        return sorted(out)
+
 
 @lru_cache(1)
 def _template_runs() -> tuple[np.ndarray, np.ndarray, tuple[str, ...]]:
@@ -267,7 +342,8 @@ def scan(docs: DataFrame, model: Classifier | None = None) -> DataFrame:
     """The licences of each document: doc_id, licence (the family of the surest confirmed paragraph, `proprietary`
     only where no other is confirmed; `unknown` if all found are unconfirmed; `none`), score, n_paragraphs found, and `found array<struct<line,family,score,share>>`.
 
-    Whole texts are scanned, paragraph by paragraph (a line is one). Null and empty texts have `none`; repeated rows
+    Whole texts are scanned, paragraph by paragraph: a line is one, and so are the lines that a template's runs span
+    where a notice is wrapped (its `line` is the first of them). Null and empty texts have `none`; repeated rows
     are scanned alike; an empty table gives no rows. No shuffle: the classifier (4 MB) is a broadcast of fixed size.
     """
     shared = docs.sparkSession.sparkContext.broadcast(model or train(docs))
