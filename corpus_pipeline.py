@@ -14,8 +14,8 @@ from tiergraph.llm import bpe
 from tiergraph.llm.language import identify, train
 from tiergraph.llm.minhash import near_duplicates
 from tiergraph.llm.mixing import mixed_documents
+from tiergraph.llm.passages import remove_passages
 from tiergraph.llm.queries import vocabulary
-from tiergraph.llm.repeats import remove_repeats
 from tiergraph.llm.shared import kept
 
 #: Share of its n-grams that a document's language must have at least.
@@ -39,8 +39,8 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Cuts 400-byte strings that occur elsewhere out of the texts; n_chars follows. Emptied documents stay, empty."""
-    cut = remove_repeats(docs, length=400)
+    """Cuts passages of over 50 words that occur elsewhere out of the texts; n_chars follows. Emptied documents stay, empty."""
+    cut = remove_passages(docs, width=51)
     return cut.withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns) if "n_chars" in docs.columns else cut.select(*docs.columns)
 
 

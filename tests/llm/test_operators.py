@@ -12,7 +12,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from tiergraph.llm import bpe, language, licences, media, minhash, mixing, quality, repeats, sharding, suffixes, tokenfiles
+from tiergraph.llm import bpe, language, licences, media, minhash, mixing, passages, quality, repeats, sharding, suffixes, tokenfiles
 from tiergraph.llm.queries import vocabulary
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, media string, ids string"
@@ -190,6 +190,30 @@ def test_repeats(docs, rows, none, spark, monkeypatch):
     assert set(docs.columns) <= set(cut.columns)
 
 
+def test_passages_of_51_words(docs, rows, none, spark):
+    import corpus_pipeline as p
+
+    rng = random.Random(12)
+    word = lambda: "".join(rng.choice("abcdefghijklmnopqrst") for _ in range(rng.randint(2, 6)))
+    passage = " ".join(word() for _ in range(51))
+    assert len(passage) < 300
+    parts = [[word() for _ in range(80)] for _ in range(6)]
+    texts = [" ".join(parts[0]) + " " + passage + " " + " ".join(parts[1]), " ".join(parts[2]) + "\n" + passage.replace(" ", "\n", 1) + "\n" + " ".join(parts[3]), " ".join(parts[4]) + " " + passage.rsplit(" ", 1)[0] + " other", " ".join(parts[5])]
+    d = spark.createDataFrame([(k, t, "en", "a", len(t)) for k, t in enumerate(texts)], "doc_id long, text string, lang string, source string, n_chars long")
+    got = {r["doc_id"]: r for r in p.repeats(spark, d, "").collect()}
+    assert got[0]["text"].split() == parts[0] + parts[1] and got[1]["text"].split() == parts[2] + parts[3]
+    assert got[2]["text"] == texts[2] and got[3]["text"] == texts[3] and all(r["n_chars"] == len(r["text"]) for r in got.values())
+    for width in (3, 51):
+        lists = [WORD.findall(r[1] or "") for r in rows]
+        seen = Counter(tuple(w[k : k + width]) for w in lists for k in range(len(w) - width + 1))
+        want = Counter()
+        for r, w in zip(rows, lists, strict=True):
+            gone = {k + j for k in range(len(w) - width + 1) if seen[tuple(w[k : k + width])] > 1 for j in range(width)}
+            want[r[0], r[2], tuple(x for k, x in enumerate(w) if k not in gone)] += 1
+        assert Counter((r["doc_id"], r["lang"], tuple(WORD.findall(r["text"]))) for r in passages.remove_passages(docs, width).collect()) == want
+    assert passages.remove_passages(none).count() == 0
+
+
 def test_suffix_array():
     rng = random.Random(3)
     for _ in range(400):
