@@ -72,6 +72,14 @@ def test_speculation_is_verified(library):
     assert 0 < codec.exact < codec.proposed
 
 
+def test_code_points_follow_the_library(library):
+    codec = bpe.Codec(bpe.Tables(open(vocabulary()).read()))
+    points = [*range(0x1, 0x3000), *range(0xA000, 0xABFF), *range(0xF900, 0x10000), *range(0x10A00, 0x10B00), *range(0x1D400, 0x1D800, 3), *range(0x1F000, 0x20000, 7)]
+    texts = ["a" + chr(c) + "b " + chr(c) + "1" + chr(c) for c in points]
+    want = [e.ids for e in library.encode_batch(texts, add_special_tokens=False)]
+    assert codec.encode(pa.array(texts)).to_pylist() == want
+
+
 def test_token_files(docs, rows, none, library):
     got = tokenfiles.tokenize_to_files(docs, vocabulary()).orderBy("start").collect()
     ids = [(i, library.encode(t or "", add_special_tokens=False).ids + [1]) for i, t, *_ in sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0, r[1] or ""))]
@@ -116,6 +124,8 @@ def test_sharding(docs, rows, none, spark):
     for s in {r["shard"] for r in got}:
         assert sorted(r["slot"] for r in got if r["shard"] == s) == list(range(sum(r["shard"] == s for r in got)))
     assert len(got) == len(rows) and sharding.shard_documents(none).count() == 0
+    keys = spark.createDataFrame([("a", "x"), ("b", None), (None, "y")], "doc_id string, text string")
+    assert {r["doc_id"]: r["shard"] for r in sharding.shard_documents(keys, 7).collect()} == {k: jump(xxhash.xxh64(v, seed=42).intdigest(), 7) for k, v in (("a", b"a"), ("b", b"b"), (None, (-1).to_bytes(8, "little", signed=True)))}
     many = spark.range(300).select("id", sharding.jump_hash(F.col("id"), 1000).alias("s")).collect()
     assert all(r["s"] == jump(r["id"], 1000) for r in many)
 
@@ -186,8 +196,27 @@ def test_repeats(docs, rows, none, spark, monkeypatch):
     monkeypatch.setattr(repeats, "CROWD", 2)
     assert bag(repeats.remove_repeats(docs, 400, digest=True), *cols) == want
     assert repeats.remove_repeats(none).count() == 0
-    cut = repeats.remove_repeats(docs.where("doc_id in (0, 2, 40)"), 400)
-    assert set(docs.columns) <= set(cut.columns)
+    lists = [WORD.findall(r[1] or "") for r in rows]
+    seen = Counter(tuple(w[k : k + 51]) for w in lists for k in range(len(w) - 50))
+    passages_ = Counter()
+    for r, w in zip(rows, lists, strict=True):
+        gone = bytearray(len(w) + 1)
+        for k in range(len(w) - 50):
+            if seen[tuple(w[k : k + 51])] > 1:
+                gone[k : k + 51] = b"\1" * 51
+        passages_[r[0], len(re.findall(b"\1+", bytes(gone))), sum(gone)] += 1
+    both = repeats.remove_repeats(docs, 400, digest=True, words=51)
+    assert bag(both, *cols) == want and bag(both, "doc_id", "n_passages", "n_passage_words") == passages_
+
+
+def test_repeats_keep_other_columns(docs, rows, none, spark):
+    odd = docs.where("doc_id in (0, 2, 40)").selectExpr("doc_id", "text body", "lang text", "1 th", "2 runs", "3 _c0", "4 kind", "5 _text", "6 `a b`")
+    cut = repeats.remove_repeats(odd, 400, text="body")
+    assert cut.columns == [*odd.columns, "n_bytes", "n_removed", "n_spans", "spans"]
+    same = [c for c in odd.columns if c not in ("body", "a b")]
+    assert bag(cut, *same) == bag(odd, *same) and {len(r["body"]) for r in cut.collect() if r["doc_id"] != 2} == {0}
+    cut = passages.remove_passages(odd, 51, text="body")
+    assert cut.columns == [*odd.columns, "n_removed"] and bag(cut, *same) == bag(odd, *same)
 
 
 def test_passages_of_51_words(docs, rows, none, spark):
@@ -234,6 +263,45 @@ def test_language(none, spark):
     assert language.predicted(none).count() == 0
 
 
+def test_every_language_is_learned(spark):
+    rng = random.Random(2)
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    words_ = {f"l{k:03d}": ["".join(rng.choice(letters) for _ in range(6)) for _ in range(3)] for k in range(70)}
+    d = spark.createDataFrame([(n * 70 + k, " ".join(rng.choice(w) for _ in range(30)), lang) for k, (lang, w) in enumerate(words_.items()) for n in range(6)], "doc_id long, text string, lang string")
+    model = language.train(d)
+    assert model.langs == sorted(words_) and model.words == 2
+    got = language.identify(d, model).collect()
+    assert sum(r["lang"] == r["lang_pred"] for r in got) >= 0.99 * len(got)
+
+
+def test_language_scores_by_brute_force(spark):
+    texts = ["The house, the river; stone!", "Das Haus und der Fluß 12", "été à la rivière", "ab", "x y z", "the the the the the the"]
+    langs = ["en", "de", "fr", "en", "de", "en"]
+
+    def grams(t):
+        t = "".join(c if c.isalpha() and c.isascii() or ord(c) > 127 else " " for c in t.lower())
+        b = (" " + " ".join(t.split()) + " ").encode()
+        return [b[k : k + 4] for k in range(len(b) - 3)]
+
+    number = lambda g: int.from_bytes(g, "big")
+    got, edges = language.grams(pa.array(texts))
+    assert [sorted(got[a:b].tolist()) for a, b in zip(edges, edges[1:], strict=False)] == [sorted(map(number, grams(t))) for t in texts]
+    stored = {k: np.array(sorted({number(g) for t, x in zip(texts, langs, strict=True) if x == k for g in grams(t)}), np.uint32) for k in ("de", "en", "fr")}
+    model = language.Model(["de", "en", "fr"], list(stored.values()))
+    names, score = model.predict(pa.array(texts))
+    for t, name, s in zip(texts, names, score.tolist(), strict=True):
+        share = {k: np.isin([number(g) for g in grams(t)], v).mean() for k, v in stored.items()}
+        assert s == pytest.approx(max(share.values()), abs=0.02) and share[name] == pytest.approx(max(share.values()), abs=0.02)
+
+
+def test_language_odd_rows(spark, docs):
+    model = language.train(spark.read.parquet("/root/testdata/sf0.001/documents.parquet"))
+    odd = spark.createDataFrame([(1, "the house in the river " * 30_000, "q"), (2, "the house in the river", None), (2, "the house in the river", None), (None, "the house in the river", "x")], "doc_id long, text string, lang_pred string")
+    got = language.identify(odd, model).collect()
+    assert len(got) == 4 and len({r["lang_pred"] for r in got}) == 1 and len({r["score"] for r in got if r["doc_id"] != 1}) == 1
+    assert language.identify(docs, model).columns == [*docs.columns, "lang_pred", "score"]
+
+
 def test_quality(docs, rows, none):
     got = {r["doc_id"]: r for r in quality.quality(docs).collect()}
     for i, t, *_ in rows:
@@ -247,6 +315,44 @@ def test_quality(docs, rows, none):
     assert quality.quality(none).count() == 0
 
 
+def test_divergence_by_brute_force(spark):
+    d = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text", "lang")
+    d = d.union(d.where("doc_id % 50 = 0")).union(spark.createDataFrame([(900, None, "en"), (901, "", None), (902, "zwölf " * 60, "xx")], "doc_id long, text string, lang string"))
+    rows = [(r["doc_id"], r["text"] or "", r["lang"]) for r in d.collect()]
+    lower = lambda t: [w.lower() for w in WORD.findall(t)]
+    shape = lambda t: [len(re.findall(p, t)) for p in (r"[A-ZÀ-ÖØ-ÞŒŸ]", r"[0-9]", r"[#*$%&|<>]", r"[.,;:!?'\"()\[\]{}/_@-]", r"[\x20\x09-\x0D]")]
+    hist = {i: [*s, len(t) - sum(s)] for i, t, _ in rows for s in [shape(t)]}
+    count = Counter(x for *_, x in rows if x is not None)
+    known = {k for k, n in count.items() if n >= 0.001 * sum(count.values())}
+    cls, common, nw = {}, {}, {}
+    for ref in [*known, None]:
+        own = [(i, t) for i, t, x in rows if ref is None or x == ref]
+        cls[ref] = np.sum([hist[i] for i, _ in own], axis=0)
+        c = Counter(w for _, t in own for w in lower(t))
+        common[ref], nw[ref] = sorted(c.items(), key=lambda v: (-v[1], v[0].encode()))[:24], sum(c.values())
+
+    def js(p, q):
+        p, q = np.array(p, float), np.array(q, float)
+        if not p.sum() or not q.sum():
+            return 0.0
+        p, q = p / p.sum(), q / q.sum()
+        part = lambda x: sum(a * np.log2(2 * a / (a + b)) for a, b in x if a > 0)
+        return max(0.0, (part(zip(p, q, strict=True)) + part(zip(q, p, strict=True))) / 2) ** 0.5
+
+    want = Counter()
+    for i, t, x in rows:
+        ref, w = x if x in known else None, lower(t)
+        a = js(hist[i], cls[ref]) if len(t) >= 100 else 0.0
+        top = [w.count(k) for k, _ in common[ref]]
+        b = js([*top, len(w) - sum(top)], [*[n for _, n in common[ref]], nw[ref] - sum(n for _, n in common[ref])]) if len(w) >= 50 else 0.0
+        want[i, round(a, 5), round(b, 5), len(w) >= 50 and not sum(top)] += 1
+    got = quality.quality(d).collect()
+    limit = lambda r: r["base_failed"] or r["js_class"] > 0.22 or r["js_words"] > 0.4
+    assert Counter((r["doc_id"], round(r["js_class"], 5), round(r["js_words"], 5)) for r in got) == Counter(k[:3] for k in want.elements())
+    none_of_them = {k[0] for k in want if k[3]}
+    assert all(r["kept"] == (not limit(r) and r["doc_id"] not in none_of_them) for r in got)
+
+
 def test_quality_finds_junk(spark):
     d = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
     q = quality.quality(d).join(d.select("doc_id", "text"), "doc_id")
@@ -305,6 +411,38 @@ def test_licences(spark, none):
     assert licences.scan(none, model).count() == 0
 
 
+def test_licence_scores_by_brute_force(spark):
+    model = licences.train(spark.read.parquet("/root/testdata/sf0.001/documents.parquet"))
+    lines = ["released under the MIT License", "Plain words of a text without any notice, over and over", "This work is licensed under a Creative Commons Attribution 4.0 International License."]
+    clean = lambda t: "".join(" " if c in "\"'(),.:;!?[]{}<>*#$%&|_" else c for c in t)
+    for line, found in zip(lines, model.scan(pa.array(lines)), strict=True):
+        body, edges = licences.raw(pa.array([clean(line)], pa.string()))
+        h = licences.word_hashes(body, edges)[0].tolist()
+        mix = lambda a, b: licences.mixed(np.array([a * 0x9E3779B97F4A7C15 + b & (1 << 64) - 1], np.uint64))[0]
+        two = [int(mix(a, b)) for a, b in zip(h, h[1:], strict=False)]
+        three = [int(mix(a, b)) for a, b in zip(two, h[2:], strict=False)]
+        x = np.array([g >> 48 for g in [*h, *two, *three]])
+        z = (model.weights[x].sum(axis=0) / np.sqrt(len(x)) + model.bias) / model.temperature
+        p = np.exp(z - z.max()) / np.exp(z - z.max()).sum()
+        words = lambda t: clean(t).lower().split()
+        runs = lambda w: {tuple(w[k : k + 3]) for k in range(len(w) - 2)}
+        share = {f: max(len(runs(words(line)) & runs(words(t))) / len(runs(words(t))) for t in ts) for f, ts in licences.TEMPLATES.items()}
+        if not found:
+            assert max(share.values()) < 0.8 and p[1:].max() < model.least
+        else:
+            (_, family, score, own), = found
+            assert share[family] >= 0.8 and own == pytest.approx(share[family]) and score == pytest.approx(p[1:].max(), abs=1e-4)
+
+
+def test_licences_odd_rows(spark):
+    notice = "Released under the MIT License."
+    rows = [(1, notice), (1, notice), (None, notice), (2, "word " * 60_000 + "\n" + notice), (3, notice + "\n" + "Licensed under CC BY 4.0."), (4, "Licensed under CC BY 4.0.\n" + notice)]
+    d = spark.createDataFrame([(*r, "x", "y") for r in rows], "doc_id long, text string, licence string, found string")
+    got = licences.scan(d).collect()
+    assert [r["licence"] for r in got[:4]] == ["mit"] * 4 and len(got) == 6
+    assert {r["doc_id"]: sorted(x["family"] for x in r["found"]) for r in got[4:]} == {3: ["cc-by", "mit"], 4: ["cc-by", "mit"]}
+
+
 def test_planted_notices(spark):
     prose = "Plain prose of a document that says nothing of the kind, over and over, as prose does."
     want = {
@@ -364,6 +502,53 @@ def test_wrapped_notices(spark):
     assert got[0]["found"][0]["line"] == 1 and got[0]["found"][0]["share"] >= 0.8
 
 
+WHOLE = {
+    "mit": """MIT License
+
+Copyright (c) 2020 The Authors
+
+Permission is hereby granted, free of charge, to any person obtaining a copy
+of this software and associated documentation files (the "Software"), to deal
+in the Software without restriction, including without limitation the rights
+to use, copy, modify, merge, publish, distribute, sublicense, and/or sell
+copies of the Software, and to permit persons to whom the Software is
+furnished to do so, subject to the following conditions:
+
+The above copyright notice and this permission notice shall be included in all
+copies or substantial portions of the Software.""",
+    "bsd": """Copyright (c) 2020, The Authors
+All rights reserved.
+
+Redistribution and use in source and binary forms, with or without
+modification, are permitted provided that the following conditions are met:
+
+1. Redistributions of source code must retain the above copyright notice, this
+   list of conditions and the following disclaimer.""",
+    "isc": """Permission to use, copy, modify, and/or distribute this software for any
+purpose with or without fee is hereby granted, provided that the above
+copyright notice and this permission notice appear in all copies.""",
+    "gpl-3.0": """                    GNU GENERAL PUBLIC LICENSE
+                       Version 3, 29 June 2007
+
+ Everyone is permitted to copy and distribute verbatim copies
+ of this license document, but changing it is not allowed.""",
+    "apache-2.0": """   Licensed under the Apache License, Version 2.0 (the "License");
+   you may not use this file except in compliance with the License.
+   You may obtain a copy of the License at
+
+       http://www.apache.org/licenses/LICENSE-2.0
+
+   Unless required by applicable law or agreed to in writing, software
+   distributed under the License is distributed on an "AS IS" BASIS,
+   WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied.""",
+}
+
+
+def test_whole_licence_texts(spark):
+    d = spark.createDataFrame(list(enumerate(WHOLE.values())), "doc_id long, text string")
+    assert [r["licence"] for r in licences.scan(d).orderBy("doc_id").collect()] == list(WHOLE)
+
+
 def test_pipeline(spark):
     import corpus_pipeline as p
 
@@ -371,4 +556,20 @@ def test_pipeline(spark):
     assert out.columns == ["doc_id", "lang", "source", "n_tokens", "ids"] and out.count() > 100
     d = spark.createDataFrame([(1, "one two three four five six", "en", "a", 3), (2, "one two three four five six", "en", "a", 3), (3, "...", "en", "a", 3), (1, "one two three four five six", "en", "a", 3)], "doc_id long, text string, lang string, source string, n_chars long")
     assert [r["doc_id"] for r in p.near_dedup(spark, d, "").orderBy("doc_id").collect()] == [1, 3]
+    two = spark.createDataFrame([(1, "one two three four five six", "en", "a", 3), (1, "other words that share nothing at all", "en", "a", 3), (1, "one two three four five six", "de", "b", 3), (2, "ONE two three four five six", "en", "a", 3), (None, "x y", None, None, None), (4, None, None, None, None)], "doc_id long, text string, lang string, source string, n_chars long")
+    got = p.near_dedup(spark, two, "")
+    assert got.columns == two.columns and Counter((r["doc_id"], r["text"]) for r in got.collect()) == {(1, "one two three four five six"): 1, (1, "other words that share nothing at all"): 1, (None, "x y"): 1, (4, None): 1}
     assert {r["doc_id"] for r in p.language(spark, d, "").collect()} == {1, 2}
+
+
+def test_pipeline_stages_on_odd_rows(spark, none):
+    import corpus_pipeline as p
+
+    clash = spark.createDataFrame([(1, "a b c", "en", None, None, 1, 2), (1, "a b c", "en", None, None, 1, 2), (2, None, None, "s", 3, 1, 2), (None, "", "en", "s", 3, None, 2), (3, "w " * 9000, "en", "s", 3, 1, 2)], "doc_id long, text string, lang string, source string, n_chars long, ids int, _size int")
+    for name, stage in p.STAGES:
+        assert stage(spark, none, "").count() == 0
+        out = stage(spark, clash, "")
+        assert out.count() >= 0 and (name == "encoding" or out.columns == clash.columns)
+    assert p.repeats(spark, clash, "").count() == 5 and p.mixing(spark, clash, "").where("doc_id = 2").count() == 1
+    coded = {r["doc_id"]: r for r in p.encoding(spark, clash, "").collect()}
+    assert coded[2]["n_tokens"] == 0 and coded[3]["n_tokens"] == 9000

@@ -6,13 +6,12 @@ from __future__ import annotations
 import hashlib
 import heapq
 import json
-import unicodedata
+import re
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-import regex
 from pyspark.sql import DataFrame
 
 from .arrow_text import SLICE, Memo, slices, whole
@@ -39,6 +38,7 @@ class Tables:
         self.vocab: dict[str, int] = dict(model["vocab"])
         self.special = {t["content"]: t["id"] for t in j["added_tokens"]}
         self.size = max([*self.vocab.values(), *self.special.values()]) + 1
+        self.splitter = json.dumps(j | {"added_tokens": [], "truncation": None, "padding": None, "model": model | {"vocab": {}, "merges": []}})
         self.strings = [""] * self.size
         for s, i in [*self.vocab.items(), *self.special.items()]:
             self.strings[i] = s
@@ -152,21 +152,42 @@ class Tables:
 class Codec:
     """Encodes and decodes as the vocabulary's own library does, without special tokens being added."""
 
-    PIECES = regex.compile(r"\n|'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\p{White_Space}\p{L}\p{N}]+")
+    #: Words of ASCII text; other text is lower-cased and split by the library itself, whose Unicode tables count.
+    PIECES = re.compile(r"\n|'s|'t|'re|'ve|'m|'ll|'d|[a-z]+|[0-9]|[^ \t\n\x0b\x0c\ra-z0-9]+")
 
     def __init__(self, tables: Tables, limit: int = 250_000):
+        from tokenizers import Tokenizer
+
         self.t = tables
-        self.byte = byte_letters()
+        self.splitter = Tokenizer.from_str(tables.splitter)
+        self.byte = {b: c for b, c in enumerate(byte_letters()) if b < 128 and chr(b) != c}
         self.words = Memo(self.learn, limit)
         self.memo = Memo(self.chunks, limit)
-        self.marks = regex.compile("(" + "|".join(map(regex.escape, sorted(tables.special, key=len, reverse=True))) + ")") if tables.special else None
+        self.marks = re.compile("(" + "|".join(map(re.escape, sorted(tables.special, key=len, reverse=True))) + ")") if tables.special else None
         self.tokens = pa.array(tables.strings)
         self.decimals = pa.array([str(i) for i in range(tables.size)])
         self.exact = self.proposed = 0
 
-    def normal(self, text: str) -> str:
-        """NFC and lower case, letter by letter: a capital sigma has one small form here."""
-        return text.lower() if text.isascii() else unicodedata.normalize("NFC", text).replace("Σ", "σ").lower()
+    def split(self, chunks: list[str]) -> tuple[list[str], np.ndarray]:
+        """The words of chunks without ASCII white space, in byte letters and one after the other, and each one's count."""
+        counts, words = np.zeros(len(chunks), np.int64), [[] for _ in chunks]
+        plain = [i for i, c in enumerate(chunks) if c.isascii()]
+        k, own = 0, words[plain[0]] if plain else None
+        for w in self.PIECES.findall("\n".join(chunks[i] for i in plain).lower()):
+            if w == "\n":
+                k += 1
+                own = words[plain[k]]
+            else:
+                own.append(w.translate(self.byte))
+        rest = [i for i, c in enumerate(chunks) if not c.isascii()]
+        normal = [self.splitter.normalizer.normalize_str(chunks[i]) for i in rest]
+        ends = np.cumsum(np.fromiter(map(len, normal), np.int64, len(normal)) + 1)
+        pieces = self.splitter.pre_tokenizer.pre_tokenize_str(" ".join(normal)) if rest else []
+        at = np.searchsorted(ends, np.fromiter((p[1][0] for p in pieces), np.int64, len(pieces)), side="right")
+        for (w, _), k in zip(pieces, at.tolist(), strict=True):
+            words[rest[k]].append(w)
+        counts[:] = np.fromiter(map(len, words), np.int64, len(words))
+        return [w for own in words for w in own], counts
 
     def propose(self, word: str) -> list[int] | None:
         """Greedy longest matches over the word's byte letters; None if a letter is missing."""
@@ -183,11 +204,10 @@ class Codec:
                 return None
         return out
 
-    def learn(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """Token ids of new words, and their counts."""
-        letters = ["".join(map(self.byte.__getitem__, w.encode())) for w in words]
+    def learn(self, letters: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Token ids of new words in byte letters, and their counts."""
         tokens = [self.propose(w) for w in letters]
-        self.proposed += len(words)
+        self.proposed += len(letters)
         lengths = np.fromiter((len(t or ()) for t in tokens), np.int64, len(tokens))
         flat = np.fromiter((i for t in tokens for i in t or ()), np.int64, int(lengths.sum()))
         owner = np.repeat(np.arange(len(tokens)), lengths)
@@ -204,21 +224,16 @@ class Codec:
 
     def chunks(self, chunks: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """Token ids of new runs without white space, and their counts: special tokens in them, and words by the pattern."""
-        odd = {i for i, c in enumerate(chunks) if "<|" in c and self.marks and self.marks.search(c)}
-        words = self.PIECES.findall(self.normal("\n".join("" if i in odd else c for i, c in enumerate(chunks))))
-        isend = np.fromiter((w == "\n" for w in words), bool, len(words))
-        place = self.words.places([w for w in words if w != "\n"])
-        flat, ends = self.words.gather(place)
-        ends = np.concatenate([[0], ends])
-        upto = np.concatenate([np.cumsum(~isend)[isend], [len(place)]])
-        lengths = np.diff(np.concatenate([[0], ends[upto]]))
+        odd = {i: self.marks.split(c) for i, c in enumerate(chunks) if "<|" in c and self.marks and self.marks.search(c)}
+        words, counts = self.split(["" if i in odd else c for i, c in enumerate(chunks)])
+        flat, ends = self.words.gather(self.words.places(words))
+        upto = np.concatenate([[0], ends])[np.cumsum(counts)] if len(chunks) else np.zeros(0, np.int64)
+        lengths = np.diff(np.concatenate([[0], upto]))
         if not odd:
             return flat, lengths
-        parts = np.split(flat, np.cumsum(lengths)[:-1])
-        for i in odd:
-            ids: list[np.ndarray] = []
-            for k, p in enumerate(self.marks.split(chunks[i])):
-                ids.append(np.array([self.t.special[p]]) if k % 2 else self.words.gather(self.words.places(self.PIECES.findall(self.normal(p))))[0])
+        parts = np.split(flat, upto[:-1])
+        for i, pieces in odd.items():
+            ids = [np.array([self.t.special[p]]) if k % 2 else self.words.gather(self.words.places(self.split([p])[0]))[0] for k, p in enumerate(pieces)]
             parts[i] = np.concatenate(ids)
             lengths[i] = len(parts[i])
         return np.concatenate(parts), lengths
@@ -273,7 +288,7 @@ class _Shared:
 def encode(docs: DataFrame, path: str, text: str = "text") -> DataFrame:
     """`docs` with `ids array<int>`, the whole text's token ids; a null or empty text has none.
 
-    Columns of the same name are replaced; others pass through. No shuffle: each batch of texts is coded in its task.
+    Repeated rows are encoded alike; an empty table gives none. Columns of the same name are replaced; others pass through. No shuffle: each batch of texts is coded in its task.
     """
     shared = _Shared(docs.sparkSession, path)
     docs = docs.drop("ids")
@@ -288,7 +303,8 @@ def encode(docs: DataFrame, path: str, text: str = "text") -> DataFrame:
 
 
 def decode(encoded: DataFrame, path: str, ids: str = "ids") -> DataFrame:
-    """`encoded` with `decoded`, the text of its ids; null ids count as none."""
+    """`encoded` with `decoded`, the text of its ids; null or no ids give an empty text. Repeated rows are decoded alike;
+    an empty table gives none. A column of the same name is replaced; others pass through."""
     shared = _Shared(encoded.sparkSession, path)
     encoded = encoded.drop("decoded")
 

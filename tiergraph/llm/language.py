@@ -113,19 +113,20 @@ class Model:
         return names, np.where([x == "und" for x in names], 0.0, share[np.arange(len(best)), best] if len(best) else 0.0)
 
 
-def train(docs: DataFrame, sample: int = 4000, least_share: float = 2e-5, most_langs: int = 1024) -> Model:
+def train(docs: DataFrame, sample: int = 4000, least_share: float = 2e-5) -> Model:
     """Fits the filters on at most about `sample` labelled rows for each language, chosen by a hash of doc_id.
 
     A language stores the n-grams with at least `least_share` of its own n-gram occurrences, so no language stores more
-    than 1 / least_share and the filter's size is bounded. `most_langs` languages with the most rows are learned.
+    than 1 / least_share and a language's filter is bounded. Every language with a labelled row is learned; the model
+    grows with the label set, 64 languages a word of each slot, not with the documents.
     """
     rows = docs.where(learning_rows(docs)).select("doc_id", "lang", "text")
-    counts = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "lang").limit(most_langs).collect()}
+    counts = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
     langs = sorted(counts)
     if not langs:
         return Model([], [])
-    scale = 1 << 20
-    share = F.create_map(*[F.lit(x) for k in langs for x in (k, max(1, round(min(1.0, sample / counts[k]) * scale)))])
+    scale = 1 << 52  # fine enough that the sample stays near its size for any number of rows
+    share = F.create_map(*[x for k in langs for x in (F.lit(k), F.lit(round(min(1.0, sample / counts[k]) * scale)).cast("long"))])
     chosen = rows.where(F.pmod(F.xxhash64("doc_id"), F.lit(scale)) < F.element_at(share, F.col("lang")))
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -25,11 +25,14 @@ TEMPLATES = {
         "licensed under the Apache License, Version 2.0",
         "Licensed under the Apache License, Version 2.0 (the \"License\"); you may not use this file except in compliance with the License.",
         "You may obtain a copy of the License at http://www.apache.org/licenses/LICENSE-2.0",
+        "Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an \"AS IS\" BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied.",
     ],
     "bsd": [
         "released under the BSD License",
         "licensed under the 3-Clause BSD License",
         "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met:",
+        "Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer.",
+        "Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution.",
     ],
     "cc-by": [
         "licensed under CC BY 4.0",
@@ -48,11 +51,13 @@ TEMPLATES = {
         "To the extent possible under law, the author has waived all copyright and related or neighboring rights to this work.",
     ],
     "gpl-2.0": [
+        "GNU GENERAL PUBLIC LICENSE Version 2, June 1991",
         "licensed under the GNU General Public License, version 2",
         "either version 2 of the License, or (at your option) any later version.",
         "under the terms of the GNU General Public License as published by the Free Software Foundation; either version 2 of the License, or (at your option) any later version.",
     ],
     "gpl-3.0": [
+        "GNU GENERAL PUBLIC LICENSE Version 3, 29 June 2007",
         "licensed under the GNU General Public License, version 3",
         "under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
     ],
@@ -67,6 +72,8 @@ TEMPLATES = {
         "released under the MIT License",
         "licensed under the MIT License",
         "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"Software\"), to deal in the Software without restriction",
+        "including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions:",
+        "The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software.",
     ],
     "mpl-2.0": [
         "licensed under the Mozilla Public License, version 2.0",
@@ -80,6 +87,7 @@ TEMPLATES = {
         "All rights reserved. No part of this publication may be reproduced without prior written permission.",
         "This document is proprietary and confidential. Unauthorized copying is prohibited.",
     ],
+    "isc": ["Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies."],
     "unlicense": ["This is free and unencumbered software released into the public domain."],
 }
 
@@ -319,23 +327,20 @@ def _template_runs() -> tuple[np.ndarray, np.ndarray, tuple[str, ...]]:
     return np.ascontiguousarray(pair[:, 0]), pair[:, 1].astype(np.int64), tuple(f for f, _ in names)
 
 
-def train(docs: DataFrame, sample: int = 500, per_text: int = 8) -> Classifier:
-    """Fits the classifier on varied templates and, as paragraphs without a licence, the first 500 characters of
-    the first lines of about `sample` documents (chosen by a hash of doc_id; this bounds the fit, not the scan) that
-    share no 3-word run with a template."""
+def train(docs: DataFrame, sample: int = 500) -> Classifier:
+    """Fits the classifier on varied templates and, as paragraphs without a licence, all lines of about `sample`
+    documents (chosen by a hash of doc_id; whole texts; this bounds the fit, not the scan) that share no 3-word run with
+    a template."""
     rows = docs.where("text is not null").select("doc_id", "text")
-    space = 1 << 30
-    least = min(space, sample * space // max(1, rows.count()))
-    rows = rows.where(F.pmod(F.xxhash64("doc_id"), F.lit(space)) < least)
-    lines = [line[:500] for r in rows.select(F.slice(F.split("text", "\n"), 1, per_text).alias("lines")).collect() for line in r["lines"]]
-    keys = _template_runs()[0]
-    clean = []
-    for line in lines:
-        body, edges = raw(pa.array([line], pa.string()))
-        g, _, long = ngrams(np.where(_DROP[body], np.uint8(0x20), body), edges)
-        if len(g) and not np.isin(g[long], keys).any():
-            clean.append(line)
-    return Classifier(clean)
+    space = 1 << 52
+    least = round(min(1.0, sample / max(1, rows.count())) * space)
+    rows = rows.where(F.pmod(F.xxhash64("doc_id"), F.lit(space)) < F.lit(least).cast("long"))
+    lines = [line for r in rows.select("text").toLocalIterator() for line in r["text"].split("\n") if line.strip()]
+    body, edges = raw(pa.array(lines, pa.string()))
+    g, own, long = ngrams(np.where(_DROP[body], np.uint8(0x20), body), edges)
+    spoilt = np.isin(np.arange(len(lines)), own[long][np.isin(g[long], _template_runs()[0])])
+    wordless = ~np.isin(np.arange(len(lines)), own)
+    return Classifier([line for line, bad in zip(lines, spoilt | wordless, strict=True) if not bad])
 
 
 def scan(docs: DataFrame, model: Classifier | None = None) -> DataFrame:

@@ -73,8 +73,10 @@ def band_keys(sketch: np.ndarray, band: int = BAND) -> np.ndarray:
     return key
 
 
-def describe(docs: DataFrame, width: int, text: str = "text") -> DataFrame:
-    """doc_id, n_shingles, sig (128 bits that name the set; null for none) and the band keys of each document."""
+def describe(docs: DataFrame, width: int, text: str = "text", carry: str | None = None) -> DataFrame:
+    """doc_id, the long column `carry`, n_shingles, sig (128 bits that name the set; null for none) and the band keys of
+    each document."""
+    more = [carry] if carry else []
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches, "text"):
@@ -82,9 +84,10 @@ def describe(docs: DataFrame, width: int, text: str = "text") -> DataFrame:
             names = [hashlib.blake2b(sets[s:e].tobytes(), digest_size=16).digest() if e > s else None for s, e in zip(ends, ends[1:], strict=False)]
             keys = band_keys(sketches(sets, ends)).view(np.int64)
             lists = pa.ListArray.from_arrays(pa.array(np.arange(len(keys) + 1, dtype=np.int32) * keys.shape[1]), pa.array(keys.ravel()))
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(np.diff(ends)), pa.array(names, pa.binary()), lists], ["doc_id", "n_shingles", "sig", "bands"])
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), *[b.column(c) for c in more], pa.array(np.diff(ends)), pa.array(names, pa.binary()), lists], ["doc_id", *more, "n_shingles", "sig", "bands"])
 
-    return mapped(docs.select("doc_id", docs[text].alias("text")), run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, n_shingles long, sig binary, bands array<long>")
+    kinds = "".join(f"`{c}` long, " for c in more)
+    return mapped(docs.select("doc_id", *more, docs[text].alias("text")), run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, {kinds}n_shingles long, sig binary, bands array<long>")
 
 
 def sets_of(docs: DataFrame, width: int) -> DataFrame:
@@ -158,7 +161,14 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, pivots:
     Texts without words are alone. A null doc_id is alone, with a null class, and kept. Repeated rows are copies of
     each other. An empty table gives no rows.
     """
-    rows = kept(describe(docs, width), "sketches")
+    return classes(docs, width, percent, pivots, rare).drop("class")
+
+
+def classes(docs: DataFrame, width: int = 5, percent: int = 80, pivots: int = 16, rare: int = 16, carry: str | None = None) -> DataFrame:
+    """near_duplicates with the column `carry` (long) of `docs` and the number of each document's `class` (null without
+    words or doc_id); the same component_id may stand for several classes where rows repeat a doc_id."""
+    more = [carry] if carry else []
+    rows = kept(describe(docs, width, carry=carry), "sketches")
     named = rows.where("sig is not null and doc_id is not null")
     heads = kept(named.groupBy("sig").agg(F.min("doc_id").alias("least"), F.first("bands").alias("bands"), F.first("n_shingles").alias("size")).withColumn("v", F.monotonically_increasing_id()), "vertices")
     placed = heads.select("v", "size", F.explode("bands").alias("key"))
@@ -210,7 +220,9 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, pivots:
         known = known.join(labels, "v", "left").withColumn("label", F.coalesce("label", "v"))
         known = known.join(known.groupBy("label").agg(F.min("least").alias("component_id")), "label")
     else:
-        known = known.withColumn("component_id", F.col("least"))
-    known = kept(known.select("sig", "component_id"), "classes")
-    out = rows.join(known, "sig", "left").select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))
-    return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
+        known = known.withColumns({"component_id": F.col("least"), "label": F.col("v")})
+    known = kept(known.select("sig", "component_id", F.col("label").alias("class")), "classes")
+    named_class = lambda c: F.when(F.col("doc_id").isNotNull(), c)
+    out = rows.join(known, "sig", "left").select("doc_id", *more, "n_shingles", named_class(F.coalesce("component_id", "doc_id")).alias("component_id"), named_class(F.col("class")).alias("class"))
+    out = out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
+    return out.select("doc_id", *more, "n_shingles", "component_id", "kept", "class")

@@ -1,10 +1,4 @@
-"""Removal of repeated passages of words, whatever their length in bytes.
-
-As in `repeats`, windows find each other by anchors: every window of `width` words picks one word in it from its content
-alone, so equal windows pick the same one at the same distance, and anchors are grouped by the words that all windows
-which pick them share. Equal surroundings are one member with a count; where surroundings differ, each window is counted
-by its own hash. Only windows at anchors that meet are spelt out.
-"""
+"""Removal of repeated passages of words, whatever their length in bytes: `repeats` with words as units."""
 
 from __future__ import annotations
 
@@ -15,128 +9,27 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .arrow_text import mixed, raw, slices, whole
-from .repeats import HELD, Prefixes, _powers
-from .shared import kept, mapped
-
-_IS_SPACE = np.zeros(256, bool)
-_IS_SPACE[[0x20, *range(0x09, 0x0E)]] = True
-
-
-def located(body: np.ndarray, edges: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """First byte and end of each word as it stands (cases differ), and the number of words before each text."""
-    inside = ~_IS_SPACE[body]
-    first = inside.copy()
-    first[1:] &= ~inside[:-1]
-    last = inside.copy()
-    last[:-1] &= ~inside[1:]
-    cut = edges[(edges > 0) & (edges < len(body))]
-    first[cut] = inside[cut]
-    last[cut - 1] = inside[cut - 1]
-    starts = np.flatnonzero(first)
-    return starts, np.flatnonzero(last) + 1, np.searchsorted(starts, edges)
-
-
-class Words:
-    """Hashes of any runs of words of texts, equal for equal words wherever they stand."""
-
-    def __init__(self, body: np.ndarray, edges: np.ndarray):
-        self.starts, self.ends, self.upto = located(body, edges)
-        self.hashes = Prefixes(body, 0).of(self.starts, self.ends)
-        other = Prefixes(body, 1).of(self.starts, self.ends)
-        self.sums = [self._sums(h, which) for which, h in enumerate((self.hashes, other))]
-
-    @staticmethod
-    def _sums(h: np.ndarray, which: int) -> np.ndarray:
-        out = np.zeros(len(h) + 1, np.uint64)
-        np.cumsum(h * _powers(_WORD_BASES[which], len(h) + 1)[: len(h)], out=out[1:])
-        return out
-
-    def of(self, start: np.ndarray, end: np.ndarray, which: int) -> np.ndarray:
-        back = _powers(pow(_WORD_BASES[which], -1, 1 << 64), len(self.hashes) + 1)
-        return mixed((self.sums[which][end] - self.sums[which][start]) * back[start] + (end - start).astype(np.uint64))
-
-
-_WORD_BASES = [0xC2B2AE3D27D4EB4F, 0x9FB21C651E98DF25]
-
-
-def anchors(w: Words, width: int) -> dict[str, np.ndarray]:
-    """Runs of windows (by first word) that pick the same anchor: text number, first window (in the text), windows,
-    distance of the anchor from the first, hash of the shared core, and hash of all words of the run's windows."""
-    sizes = np.diff(w.upto)
-    n = len(w.hashes)
-    if n < width or not (sizes >= width).any():
-        return {k: np.zeros(0, np.int64) for k in ("text", "lo", "cnt", "dist", "core", "ctx")}
-    spread = max(1, width // 2)
-    key = mixed(w.hashes) & np.uint64(0xFFFFFFFF00000000) | np.arange(n, dtype=np.uint64)
-    owner = np.lib.stride_tricks.sliding_window_view(key, spread).min(axis=1)[: n - width + 1]
-    owner = (owner & np.uint64(0xFFFFFFFF)).astype(np.int64)
-    long = np.flatnonzero(sizes >= width)
-    many = sizes[long] - width + 1
-    text = np.repeat(long, many)
-    start = np.repeat(w.upto[long] - (np.cumsum(many) - many), many) + np.arange(many.sum())
-    own = owner[start]
-    first = np.flatnonzero(np.r_[True, (own[1:] != own[:-1]) | (text[1:] != text[:-1])])
-    cnt = np.diff(np.append(first, len(start)))
-    lo, at, t = start[first], own[first], text[first]
-    core = w.of(at, at + width - spread + 1, 0)
-    ctx = mixed(w.of(lo, lo + cnt - 1 + width, 1) + ((at - lo) * 1000 + cnt).astype(np.uint64))
-    return {"text": t, "lo": lo - w.upto[t], "cnt": cnt, "dist": at - lo, "core": core.view(np.int64), "ctx": ctx.view(np.int64)}
-
-
-def repeated_windows(docs: DataFrame, width: int = 51) -> DataFrame:
-    """Windows of `width` words that occur elsewhere, as (th, n_bytes, lo, cnt): runs of first words (numbered from 0) in
-    the text with that hash and size. `docs` has text, th (xxhash64 of it) and n_bytes; equal texts are listed once."""
-    texts = docs.select("text", "th", "n_bytes").where(F.col("n_bytes") >= 2 * width - 1)
-
-    def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in slices(batches, limit=HELD):
-            x = anchors(Words(*raw(whole(b.column("text")))), width)
-            t = pa.array(x["text"])
-            yield pa.RecordBatch.from_arrays([pa.array(x["core"]), pa.array(x["ctx"]), b.column("th").take(t), b.column("n_bytes").take(t), *[pa.array(x[k].astype(np.int32)) for k in ("lo", "cnt")]], ["core", "ctx", "th", "n_bytes", "lo", "cnt"])
-
-    found = kept(mapped(texts, find, "core long, ctx long, th long, n_bytes int, lo int, cnt int"), "passage-anchors")
-    twice = found.groupBy("core").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("core")
-    met = kept(found.join(twice, "core", "left_semi"), "passage-met")
-    groups = kept(met.groupBy("core", "ctx").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("th", "n_bytes", "lo", "cnt")).alias("m")), "passage-groups")
-    equal = groups.where("n > 1").select("core", "ctx")
-    inner = met.join(equal, ["core", "ctx"], "left_semi").select("th", "n_bytes", "lo", "cnt").distinct()
-    unlike = groups.groupBy("core").agg(F.count(F.lit(1)).alias("kinds"), F.min("n").alias("least")).where("kinds > 1 and least = 1").select("core")
-    wanted = groups.join(unlike, "core", "left_semi").select("m.th", "m.n_bytes", F.struct("m.lo", "m.cnt", (F.col("n") > 1).alias("done")).alias("run"))
-    read = texts.join(wanted.groupBy("th", "n_bytes").agg(F.collect_list("run").alias("runs")), ["th", "n_bytes"]).dropDuplicates(["th", "n_bytes"])
-
-    def spell(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in slices(batches, limit=HELD):
-            w = Words(*raw(whole(b.column("text"))))
-            lists = b.column("runs")
-            runs, n = lists.flatten(), np.diff(lists.offsets.to_numpy())
-            lo, cnt = (runs.field(k).to_numpy().astype(np.int64) for k in ("lo", "cnt"))
-            run = np.repeat(np.arange(len(lo)), cnt)
-            at = lo[run] + np.arange(len(run)) - np.repeat(np.cumsum(cnt) - cnt, cnt)
-            text = np.repeat(np.arange(b.num_rows), n)[run]
-            start, t = w.upto[text] + at, pa.array(text)
-            yield pa.RecordBatch.from_arrays([*[pa.array(w.of(start, start + width, k).view(np.int64)) for k in (0, 1)], runs.field("done").take(pa.array(run)), b.column("th").take(t), b.column("n_bytes").take(t), pa.array(at.astype(np.int32))], ["k1", "k2", "done", "th", "n_bytes", "lo"])
-
-    spelt = kept(mapped(read.select("text", "th", "n_bytes", "runs"), spell, "k1 long, k2 long, done boolean, th long, n_bytes int, lo int"), "passage-windows")
-    often = spelt.groupBy("k1", "k2").agg(F.count(F.lit(1)).alias("n"), F.min("done").alias("all_done")).where("n > 1 and not all_done").select("k1", "k2")
-    single = spelt.where("not done").join(often, ["k1", "k2"], "left_semi").select("th", "n_bytes", "lo", F.lit(1).alias("cnt"))
-    return inner.union(single)
+from .arrow_text import slices, whole
+from .repeats import HELD, WordLine, _prepared, located, repeated_starts
+from .shared import Scratch, kept, mapped
 
 
-def remove_passages(docs: DataFrame, width: int = 51) -> DataFrame:
+def remove_passages(docs: DataFrame, width: int = 51, text: str = "text") -> DataFrame:
     """`docs` without the words of `text` that windows of `width` words found elsewhere cover, each with the space after.
 
     A word is a run of anything but ASCII white space, as it stands; passages that differ in white space alone are equal.
     A window counts as repeated if it starts anywhere else, in the same text or another; none crosses texts. Adds
     n_removed, the bytes cut. Null texts are empty; shorter texts stay; repeated rows are copies of each other; an empty
-    table gives none. Other columns pass through.
+    table gives none. Other columns pass through, whatever they are called.
     """
     keep = [c for c in docs.columns if c != "n_removed"]
-    body = F.coalesce(F.col("text"), F.lit(""))
-    d = docs.select(*[F.col(c).alias(f"_c_{c}") for c in keep if c != "text"], body.alias("text"), F.xxhash64(body).alias("th"), F.octet_length(body).cast("int").alias("n_bytes"))
-    starts = kept(repeated_windows(d, width).groupBy("th", "n_bytes").agg(F.collect_list(F.struct("lo", "cnt")).alias("runs")), "passage-starts")
+    carry = [c for c in keep if c != text]
+    d = _prepared(docs, text, carry)
+    with Scratch() as hold:
+        found = repeated_starts(d, width, hold, WordLine)
+        starts = kept(found.groupBy("th", "n_bytes").agg(F.collect_list(F.struct("lo", "cnt")).alias("runs")), "starts")
     joined = d.join(starts, ["th", "n_bytes"], "left").drop("th", "n_bytes")
-    others = [f for f in joined.schema.fields if f.name not in ("text", "runs")]
+    own = [f"_c{k}" for k in range(len(carry))]
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches, limit=HELD):
@@ -156,8 +49,9 @@ def remove_passages(docs: DataFrame, width: int = 51) -> DataFrame:
                 else:
                     removed.append(0)
                 left.append(x)
-            yield pa.RecordBatch.from_arrays([*[b.column(f.name) for f in others], pa.array([x.decode() for x in left], pa.string()), pa.array(removed, pa.int64())], [*[f.name for f in others], "text", "n_removed"])
+            yield pa.RecordBatch.from_arrays([*[b.column(c) for c in own], pa.array([x.decode() for x in left], pa.string()), pa.array(removed, pa.int64())], [*own, "_text", "n_removed"])
 
-    head = "".join(f"`{f.name}` {f.dataType.simpleString()}, " for f in others)
-    out = mapped(joined, cut, f"{head}text string, n_removed long")
-    return out.select(*[F.col("text") if c == "text" else F.col(f"_c_{c}").alias(c) for c in keep], "n_removed")
+    kinds = {f.name: f.dataType.simpleString() for f in joined.schema.fields}
+    out = mapped(joined, cut, "".join(f"{c} {kinds[c]}, " for c in own) + "_text string, n_removed long")
+    place = {c: f"_c{k}" for k, c in enumerate(carry)} | {text: "_text"}
+    return out.select(*[F.col(place[c]).alias(c) for c in keep], "n_removed")

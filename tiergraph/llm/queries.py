@@ -50,7 +50,7 @@ def op5_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return remove_repeats(_docs(spark, sf_dir), length=400, digest=True)
+    return remove_repeats(_docs(spark, sf_dir), length=400, digest=True, words=51)
 
 
 def op7_language(spark: SparkSession, sf_dir: str) -> DataFrame:

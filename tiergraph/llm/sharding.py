@@ -45,8 +45,8 @@ def jump_hash(key: Column, shards: int) -> Column:
 
 
 def stable_key(column: Column) -> Column:
-    """64 bits of any key column; a null key counts as the number -1."""
-    return F.xxhash64(F.coalesce(column, F.lit(-1)))
+    """64 bits of a key column of any type; a null key counts as the number -1."""
+    return F.when(column.isNull(), F.xxhash64(F.lit(-1).cast("long"))).otherwise(F.xxhash64(column))
 
 
 def shard_documents(docs: DataFrame, shards: int = 16, key: str = "doc_id", text: str = "text") -> DataFrame:

@@ -75,13 +75,13 @@ def new_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark).rstrip('/')}/tiergraph/{name}-{uuid.uuid4().hex}"
 
 
-def kept(df: DataFrame, name: str, compression: str = "zstd", narrow: bool = False) -> DataFrame:
+def kept(df: DataFrame, name: str, compression: str = "zstd", narrow: bool = False, path: str | None = None) -> DataFrame:
     """`df` written once as a table in the shared folder and read back: its lineage is cut and executors may go.
 
     A `narrow` table, of few bytes for each document, is written by an eighth of the tasks: its rounds are short.
     """
     spark = df.sparkSession
-    path = new_path(spark, name)
+    path = path or new_path(spark, name)
     if narrow:
         df = df.coalesce(max(1, -(-int(spark.conf.get("spark.sql.shuffle.partitions")) // 8)))
     df.write.option("compression", compression).parquet(path)
@@ -93,6 +93,25 @@ def drop_path(spark: SparkSession, path: str) -> None:
     hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(hadoop, True)
 
 
+class Scratch:
+    """Tables that are needed until a result of them is written: `with Scratch() as hold: ... hold(df, name) ...`
+    deletes them at its end, so a long job holds few of them at once."""
+
+    def __init__(self):
+        self.paths: list[tuple[SparkSession, str]] = []
+
+    def __enter__(self) -> Scratch:
+        return self
+
+    def __call__(self, df: DataFrame, name: str, **options) -> DataFrame:
+        self.paths.append((df.sparkSession, new_path(df.sparkSession, name)))
+        return kept(df, name, path=self.paths[-1][1], **options)
+
+    def __exit__(self, *_) -> None:
+        for spark, path in self.paths:
+            drop_path(spark, path)
+
+
 def words(text: Column) -> Column:
     """The words of a text: runs of anything but ASCII white space; a null text has none."""
     bare = F.btrim(text, F.lit(SPACE))
