@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from tiergraph.llm import bpe
 from tiergraph.llm.language import identify, train
-from tiergraph.llm.minhash import near_duplicates
+from tiergraph.llm.minhash import classes
 from tiergraph.llm.mixing import mixed_documents
 from tiergraph.llm.passages import remove_passages
 from tiergraph.llm.queries import vocabulary
@@ -29,12 +29,19 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document of least doc_id of each class (five-word shingles, similarity 0.8); of repeated rows, one.
-    Documents without a doc_id can't be named by another and stay."""
-    stay = kept(near_duplicates(docs, width=5, percent=80).where("kept and doc_id is not null").groupBy("doc_id").agg(F.count(F.lit(1)).alias("_n")), "kept")
-    out = docs.join(stay, "doc_id")
-    if stay.where("_n > 1").limit(1).count():
-        out = out.where("_n = 1").unionByName(out.where("_n > 1").dropDuplicates(["doc_id"]))
+    """Keeps one document of each class (five-word shingles, similarity 0.8): of those of least doc_id, the one whose
+    text's hash is least. Rows are known by doc_id and text, so different texts under one doc_id are documents of their
+    own; of rows alike in both, one stays. Documents without a doc_id can't be named by another and stay, as do all
+    without words."""
+    body = F.coalesce(F.col("text"), F.lit(""))
+    named = docs.where("doc_id is not null").withColumn("_th", F.xxhash64(body))
+    first = classes(named, width=5, percent=80, carry="_th").where("kept")
+    alone = F.col("class").isNull()
+    stay = first.where(~alone).groupBy("class", "doc_id").agg(F.min("_th").alias("_th")).select("doc_id", "_th")
+    stay = kept(stay.union(first.where(alone).select("doc_id", "_th")).groupBy("doc_id", "_th").agg(F.count(F.lit(1)).alias("_n")), "kept")
+    out = named.join(stay, ["doc_id", "_th"])
+    if named.groupBy("doc_id", "_th").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1").limit(1).count():
+        out = out.dropDuplicates(["doc_id", "_th"])
     return out.select(*docs.columns).union(docs.where("doc_id is null"))
 
 
