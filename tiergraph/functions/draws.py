@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import hashlib
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -13,39 +15,61 @@ def uniform(*parts: Column | str | int) -> Column:
     return F.conv(F.substring(F.md5(text), 1, 13), 16, 10).cast("double") / F.lit(4503599627370496.0)
 
 
+def uniform_number(*parts) -> float:
+    """`uniform` of values that the driver holds."""
+    return int(hashlib.md5("|".join(map(str, parts)).encode()).hexdigest()[:13], 16) / 4503599627370496.0
+
+
 def hashed(part: Column, space: int) -> Column:
     """A whole number in [0, space) from the md5 of a value."""
     return F.pmod(F.conv(F.substring(F.md5(part.cast("string")), 1, 13), 16, 10).cast("long"), F.lit(space))
 
 
-def draw(pieces: DataFrame, key: str, trials: DataFrame, groups: list[str] | None = None, buckets: int = 64) -> DataFrame:
-    """Draws with replacement, as a multiset: (groups, key, rho, mult).
+def buckets_for(rows: int) -> int:
+    """Buckets of the line of `rows` pieces: a quarter of a million in one task at most."""
+    return 64 * max(1, -(-rows // (1 << 24)))
 
-    `pieces` has (groups, key, weight) with weights of any scale; `trials` has (groups, trial, u), u uniform. A group's
-    pieces stand in the order (key modulo buckets, key); trial u takes the piece over whose share of the line u lies.
-    Bucket totals are summed over first and positions within a bucket next, so no group meets in one task; a trial
-    finds its piece as the last one that begins before it, by one sort of each bucket. Weight 0 is never drawn.
+
+def draw(pieces: DataFrame, key: str, z: int, seed: int | str, tag: str, groups: list[str] | None = None, buckets: int = 64, carry: str | None = None) -> DataFrame:
+    """z draws with replacement in each group, as a multiset: (groups, key, rho, mult, carry).
+
+    `pieces` has (groups, key, weight) with weights of any scale, and perhaps a column to `carry` along; it is read
+    twice. A group's pieces stand in the order (key modulo buckets, key); a trial takes the piece over whose share of
+    the line its uniform number lies. Bucket totals (groups x buckets, which reach the driver) are summed over first
+    and positions within a bucket next, so no group meets in one task. The line is cut into z cells; pieces and trials
+    meet by cell, so a trial is compared with the few pieces of its cell. Weight 0 is never drawn.
     """
     groups = groups or []
+    spark = pieces.sparkSession
     p = pieces.where(F.col("weight") > 0).withColumn("_b", F.pmod(F.col(key), F.lit(buckets)))
-    totals = p.groupBy(*groups, "_b").agg(F.sum("weight").alias("_w"))
-    line = Window.partitionBy(*groups).orderBy("_b")
-    edge = totals.select(*groups, "_b", (F.sum("_w").over(line) - F.col("_w")).alias("_lo"), F.sum("_w").over(line).alias("_hi"), F.sum("_w").over(Window.partitionBy(*groups)).alias("_all"))
-    last = F.max("_b").over(Window.partitionBy(*groups))
-    edge = edge.withColumn("_last", F.col("_b") == last)
+    sums = sorted(p.groupBy(*groups, "_b").agg(F.sum("weight").alias("_w")).where(F.expr(" and ".join([*(f"`{g}` is not null" for g in groups), "true"]))).collect(), key=lambda r: tuple(r[:-1]))
+    lines: dict[tuple, float] = {}
+    edge = []
+    for r in sums:
+        g = tuple(r[:-2])
+        edge.append((*g, r["_b"], lines.get(g, 0.0)))
+        lines[g] = lines.get(g, 0.0) + r["_w"]
+    kind = {f.name: f.dataType.simpleString() for f in pieces.schema}
+    of = "".join(f"`_g{g}` {kind[g]}, " for g in groups)
+    edges = spark.createDataFrame([(*e, lines[e[: len(groups)]]) for e in edge], f"{of}_eb {kind[key]}, _lo double, _all double")
     begin = F.sum("weight").over(Window.partitionBy(*groups, "_b").orderBy(key)) - F.col("weight")
-    placed = p.withColumn("_at", begin).join(edge, [*groups, "_b"]).select(*groups, "_b", (F.col("_lo") + F.col("_at")).alias("_x"), F.col(key).alias("_k"), (F.col("weight") / F.col("_all")).alias("_rho"), F.lit(None).cast("double").alias("_t"))
-    x = F.col("u") * F.col("_all")
-    # the edge table has at most `buckets` rows a group
-    cond = (x >= F.col("_lo")) & ((x < F.col("_hi")) | F.col("_last"))
-    e = edge.select(*[F.col(g).alias(f"_g{g}") for g in groups], "_b", "_lo", "_hi", "_all", "_last")
+    on = F.col("_b") == F.col("_eb")
+    for g in groups:
+        on = on & (F.col(g) == F.col(f"_g{g}"))
+    placed = p.withColumn("_at", begin).join(F.broadcast(edges), on)
+    placed = placed.select(*groups, F.col(key), "weight", "_all", (F.col("_lo") + F.col("_at")).alias("_x"), *([carry] if carry else []))
+    cell = lambda x: F.least(F.floor(x * z / F.col("_all")), F.lit(z - 1).cast("long"))
+    placed = placed.withColumn("_cell", F.explode(F.sequence(cell(F.col("_x")), cell(F.col("_x") + F.col("weight")))))
+    totals = spark.createDataFrame([(*g, t) for g, t in lines.items()], f"{of}_t double")
+    thrown = F.broadcast(totals).crossJoin(spark.range(1, z + 1).withColumnRenamed("id", "_draw"))  # z rows for each of the few groups
+    u = uniform(F.lit(tag), *[F.col(f"_g{g}") for g in groups], F.col("_draw"), seed)
+    thrown = thrown.withColumn("_u", u).select(*[f"_g{g}" for g in groups], (F.col("_u") * F.col("_t")).alias("_point"), F.least(F.floor(F.col("_u") * z), F.lit(z - 1).cast("long")).alias("_c"))
+    on = (F.col("_cell") == F.col("_c")) & (F.col("_point") >= F.col("_x")) & (F.col("_point") < F.col("_x") + F.col("weight"))
     for g in groups:
-        cond = cond & (F.col(g) == F.col(f"_g{g}"))
-    thrown = trials.join(e, cond).select(*groups, "_b", x.alias("_x"), F.lit(None).cast("long").alias("_k"), F.lit(None).cast("double").alias("_rho"), F.lit(1.0).alias("_t"))
-    both = placed.withColumn("_k", F.col("_k").cast("long")).unionByName(thrown)
-    walk = Window.partitionBy(*groups, "_b").orderBy("_x", F.col("_t").asc_nulls_first())
-    hit = both.select(*groups, "_t", F.last(F.when(F.col("_k").isNotNull(), F.struct("_k", "_rho")), ignorenulls=True).over(walk).alias("_p")).where("_t is not null")
-    return hit.groupBy(*groups, F.col("_p._k").alias(key), F.col("_p._rho").alias("rho")).agg(F.count(F.lit(1)).alias("mult"))
+        on = on & (F.col(g) == F.col(f"_g{g}"))
+    hit = placed.join(thrown, on)
+    more = [F.first(carry).alias(carry)] if carry else []
+    return hit.groupBy(*groups, key).agg(F.first(F.col("weight") / F.col("_all")).alias("rho"), F.count(F.lit(1)).alias("mult"), *more)
 
 
 def trial_table(spark, trials: int, seed: int | str, tag: str = "") -> DataFrame:

@@ -11,7 +11,8 @@ from pyspark.sql import functions as F
 
 
 def register(spark: SparkSession) -> None:
-    """hashed_uniform(text) and weight_slice(w, bounds) as SQL functions, draw_trials(total, z, seed) as a table function."""
+    """hashed_uniform(text) and weight_slice(w, bounds) as SQL functions, rmspe(exact, approx) as
+    an aggregate, draw_trials(z, seed) and rmat_edges(scale, edges, seed) as table functions."""
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION hashed_uniform(x STRING) RETURNS DOUBLE RETURN cast(conv(substring(md5(x), 1, 13), 16, 10) AS DOUBLE) / 4503599627370496.0D")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION weight_slice(w DOUBLE, bounds ARRAY<DOUBLE>) RETURNS INT RETURN size(filter(bounds, b -> w >= b))")
 
@@ -23,6 +24,27 @@ def register(spark: SparkSession) -> None:
 
     spark.udtf.register("draw_trials", DrawTrials)
 
+    @F.udtf(returnType="src bigint, dst bigint")
+    class RmatEdges:
+        def eval(self, scale: int, edges: int, seed: int):
+            ends = (0.45, 0.6, 0.75)
+            for i in range(edges):
+                s = d = 0
+                for level in range(1, scale + 1):
+                    u = int(hashlib.md5(f"{i}|{level}|{seed}".encode()).hexdigest()[:13], 16) / 2**52
+                    cell = sum(u >= x for x in ends)
+                    s, d = 2 * s + cell // 2, 2 * d + cell % 2
+                yield s, d
+
+    spark.udtf.register("rmat_edges", RmatEdges)
+
+    @F.pandas_udf("double")
+    def rmspe(exact: pd.Series, approx: pd.Series) -> float:
+        x, y = exact.astype(float), approx.fillna(0.0).astype(float)
+        return float(np.sqrt(np.where(x != 0, ((x - y) / x.where(x != 0, 1.0)) ** 2, 0.0).mean()))
+
+    spark.udf.register("rmspe", rmspe)
+
 
 def uniform_twin():
     """The uniform number of a text, in pandas."""

@@ -52,6 +52,7 @@ STYLES = {"vertex_centric": _vertex_centric, "interval_shards": _interval_shards
 
 
 def pagerank(style: str, edges: DataFrame, d: float = 0.85, iters: int = 5) -> DataFrame:
+    edges = written(edges.select("src", "dst", "w"), "graph")
     ids = written(model.EdgeCube(edges).vertices, "vertices")
     n = ids.count()
     step = STYLES[style](model.transition(edges).select("src", "dst", "w"))
@@ -65,6 +66,7 @@ def pagerank(style: str, edges: DataFrame, d: float = 0.85, iters: int = 5) -> D
 
 
 def spmv(style: str, edges: DataFrame, iters: int = 1) -> DataFrame:
+    edges = written(edges.select("src", "dst", "w"), "graph")
     step = STYLES[style](model.transition(edges).select("src", "dst", "w"))
     state = model.EdgeCube(edges).vertices.select("id", F.lit(1.0).alias("state"))
     for _ in range(iters):

@@ -15,10 +15,11 @@ GRAPH = {
     "similarity": "SELECT a.vec_id src, b.vec_id dst, list_dot_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) / sqrt(list_dot_product(a.embedding::DOUBLE[], a.embedding::DOUBLE[])) / sqrt(list_dot_product(b.embedding::DOUBLE[], b.embedding::DOUBLE[])) w, NULL::VARCHAR kind FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id",
     "page_links": "SELECT DISTINCT page_id src, ('0x' || substr(md5(h), 1, 13))::BIGINT + 1000000000 dst, 1.0::DOUBLE w, NULL::VARCHAR kind FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) h FROM pages)",
 }
+_LINES = "SELECT DISTINCT doc_id, {0} kind, trim(l, ' ') line FROM (SELECT doc_id, {0}, unnest(string_split(text, chr(10))) l FROM documents) WHERE length(trim(l, ' ')) >= 40"
 for _kind in ("lang", "source"):
-    GRAPH[f"shared_lines_{_kind}"] = (
-        f"SELECT a.doc_id src, b.doc_id dst, count(*)::DOUBLE w, a.kind FROM own a JOIN own b ON a.line = b.line AND a.doc_id <> b.doc_id GROUP BY 1, 2, 4".replace("own a", "(SELECT * FROM ({L}) WHERE line IN (SELECT line FROM ({L}) GROUP BY 1 HAVING count(*) BETWEEN 2 AND 50)) a").replace("own b", "(SELECT * FROM ({L})) b").replace("{L}", f"SELECT DISTINCT doc_id, {_kind} kind, trim(l, ' ') line FROM (SELECT doc_id, {_kind}, unnest(string_split(text, chr(10))) l FROM documents) WHERE length(trim(l, ' ')) >= 40")
-    )
+    _own = _LINES.format(_kind)
+    GRAPH[f"shared_lines_{_kind}"] = f"SELECT doc_id src, ('0x' || substr(md5(line), 1, 13))::BIGINT + 1000000000 dst, 1.0::DOUBLE w, kind FROM ({_own}) WHERE line IN (SELECT line FROM ({_own}) GROUP BY 1 HAVING count(DISTINCT doc_id) > 1)"
+    GRAPH[f"shared_pairs_{_kind}"] = f"SELECT a.doc_id src, b.doc_id dst, count(*)::DOUBLE w, a.kind FROM ({_own}) a JOIN ({_own}) b ON a.line = b.line AND a.doc_id <> b.doc_id GROUP BY 1, 2, 4"
 
 
 def graph(name: str, as_: str = "e") -> str:
@@ -68,13 +69,14 @@ def cut_draws(weights: str, z: int, seed: int, tag: str, as_: str, by: tuple[str
     )
 
 
-def flow(k: int, m: str, x: str, pairs: int | None, cuts: int | None, seed: int, where: str = "TRUE") -> str:
+def flow(k: int, m: str, x: str, pairs: int | None, cuts: int | None, seed: int, where: str = "TRUE", uniform_slices: bool = False) -> str:
     """CTE f{k} (id, f): one exact or drawn product of the matrix CTE with the vector CTE (id, s)."""
     if pairs is None and cuts is None:
         return f"f{k} AS MATERIALIZED (SELECT dst id, sum(w * s) f FROM {m} JOIN {x} ON src = id WHERE {where} GROUP BY 1)"
     out = []
     if pairs is not None:
-        out.append(f"p{k} AS MATERIALIZED (SELECT slice_id k, 0 l, d / sum(d) OVER () rho FROM (SELECT slice_id, sqrt(sum(w * w)) d FROM {m} GROUP BY 1))")
+        d = "1.0" if uniform_slices else "sqrt(sum(w * w))"
+        out.append(f"p{k} AS MATERIALIZED (SELECT slice_id k, 0 l, d / sum(d) OVER () rho FROM (SELECT slice_id, {d} d FROM {m} GROUP BY 1))")
         out.append(pair_draws(f"p{k}", pairs, seed, f"p{k}", f"t{k}"))
         trials = f"(SELECT trial, k, 1 / ({pairs} * rho) coef FROM t{k})"
         slice_ = "slice_id"
@@ -90,7 +92,7 @@ def flow(k: int, m: str, x: str, pairs: int | None, cuts: int | None, seed: int,
     return ", ".join(out)
 
 
-def pagerank(g: str, iters: int = 5, d: float = 0.85, pairs: int | None = None, cuts: int | None = None, seed: int = 1, bounds: list[float] | None = None, keep: str | None = None, schedule: tuple = (), where: str = "TRUE", dangling: bool = False, as_: str = "r") -> str:
+def pagerank(g: str, iters: int = 5, d: float = 0.85, pairs: int | None = None, cuts: int | None = None, seed: int = 1, bounds: list[float] | None = None, keep: str | None = None, schedule: tuple = (), where: str = "TRUE", dangling: bool = False, as_: str = "r", uniform_slices: bool = False) -> str:
     """CTEs of a whole ranking; the last is {as_}{iters} (id, s)."""
     parts = [graph(g) if g in GRAPH else g, f"v AS MATERIALIZED (SELECT src id FROM e WHERE {where} UNION SELECT dst FROM e WHERE {where})", "n AS (SELECT count(*) n FROM v)", transition(bounds=bounds, where=where)]
     m = "m"
@@ -100,7 +102,7 @@ def pagerank(g: str, iters: int = 5, d: float = 0.85, pairs: int | None = None,
     parts.append(f"{as_}0 AS MATERIALIZED (SELECT id, 1.0::DOUBLE / n s FROM v, n)")
     for k in range(iters):
         cond = f"w >= {schedule[min(k, len(schedule) - 1)]!r}" if schedule else "TRUE"
-        parts.append(flow(k, m, f"{as_}{k}", pairs, cuts, seed, cond))
+        parts.append(flow(k, m, f"{as_}{k}", pairs, cuts, seed, cond, uniform_slices))
         lost = f" + {d} * (SELECT coalesce(sum(s), 0) FROM {as_}{k} WHERE id NOT IN (SELECT src FROM m)) / n" if dangling else ""
         parts.append(f"{as_}{k + 1} AS MATERIALIZED (SELECT v.id, {1 - d!r} / n{lost} + {d} * coalesce(f, 0) s FROM v CROSS JOIN n LEFT JOIN f{k} ON v.id = f{k}.id)")
     return ", ".join(parts)
@@ -110,11 +112,12 @@ def product(a: str, b: str, as_: str) -> str:
     return f"{as_} AS MATERIALIZED (SELECT x.src src, y.dst dst, sum(x.w * y.w) w FROM {a} x JOIN {b} y ON x.dst = y.src GROUP BY 1, 2)"
 
 
-def drawn_product(a: str, b: str, as_: str, pairs: int | None, cuts: int | None, q: int, seed: int, tag: str = "") -> str:
-    """CTE {as_} (src, dst, w) of a drawn product of matrix CTEs with slice_id."""
-    out, n = [], as_
+def drawn_product(a: str, b: str, as_: str, pairs: int | None, cuts: int | None, q: int, seed: int, tag: str = "", probs: str | None = None, ids: str | None = None) -> str:
+    """CTE {as_} (src, dst, w) of a drawn product of matrix CTEs with slice_id; `ids`: the CTE whose vertices are cut into
+    strips, or each factor's own."""
+    out, n, named = [], as_, ids
     if pairs is not None:
-        out.append(f"{n}p AS MATERIALIZED (SELECT k, l, x * y / sum(x * y) OVER () rho FROM (SELECT slice_id k, sqrt(sum(w * w)) x FROM {a} GROUP BY 1), (SELECT slice_id l, sqrt(sum(w * w)) y FROM {b} GROUP BY 1))")
+        out.append(f"{n}p AS MATERIALIZED ({probs})" if probs else f"{n}p AS MATERIALIZED (SELECT k, l, x * y / sum(x * y) OVER () rho FROM (SELECT slice_id k, sqrt(sum(w * w)) x FROM {a} GROUP BY 1), (SELECT slice_id l, sqrt(sum(w * w)) y FROM {b} GROUP BY 1))")
         out.append(pair_draws(f"{n}p", pairs, seed, f"p{tag}", f"{n}t"))
         trials, sa, sb = f"(SELECT trial, k, l, 1 / ({pairs} * rho) coef FROM {n}t)", "slice_id", "slice_id"
     else:
@@ -123,8 +126,8 @@ def drawn_product(a: str, b: str, as_: str, pairs: int | None, cuts: int | None,
         out.append(f"{n} AS MATERIALIZED (SELECT a.src, b.dst, sum(a.w * b.w * coef) w FROM {a} a JOIN (SELECT k, l, sum(coef) coef FROM {trials} GROUP BY 1, 2) ON a.slice_id = k JOIN {b} b ON a.dst = b.src AND b.slice_id = l GROUP BY 1, 2)")
         return ", ".join(out)
     ids = lambda x: f"(SELECT id, (ntile({q}) OVER (ORDER BY id) - 1)::INT part FROM (SELECT src id FROM {x} UNION SELECT dst FROM {x}))"
-    out.append(f"{n}a AS MATERIALIZED (SELECT {sa} sl, part i, src, dst, w FROM {a} JOIN {ids(a)} ON id = src)")
-    out.append(f"{n}b AS MATERIALIZED (SELECT {sb} sl, part j, src, dst, w FROM {b} JOIN {ids(b)} ON id = dst)")
+    out.append(f"{n}a AS MATERIALIZED (SELECT {sa} sl, part i, src, dst, w FROM {a} JOIN {ids(named or a)} ON id = src)")
+    out.append(f"{n}b AS MATERIALIZED (SELECT {sb} sl, part j, src, dst, w FROM {b} JOIN {ids(named or b)} ON id = dst)")
     out.append(f"{n}g AS MATERIALIZED (SELECT trial, k, l, coef, i, j, x.vertex, x * y g FROM {trials} t JOIN (SELECT sl, i, dst vertex, sqrt(sum(w * w)) x FROM {n}a GROUP BY 1, 2, 3) x ON x.sl = k JOIN (SELECT sl, j, src vertex, sqrt(sum(w * w)) y FROM {n}b GROUP BY 1, 2, 3) y ON y.sl = l AND x.vertex = y.vertex)")
     out.append(cut_draws(f"{n}g", cuts, seed, f"c{tag}", f"{n}c", ("trial", "i", "j")))
     out.append(f"{n}u AS MATERIALIZED (SELECT k, l, i, j, vertex, sum(coef * mult / ({cuts} * rho)) scale FROM {n}c JOIN {trials} USING (trial) GROUP BY 1, 2, 3, 4, 5)")

@@ -23,6 +23,23 @@ def read_twin(spark: SparkSession, path: str, side: str = "in") -> DataFrame:
     return spark.read.parquet(f"{path}/{side}")
 
 
+def file_index(spark: SparkSession, path: str, side: str = "in") -> DataFrame:
+    """Where each dice lies: its slice, partitions, file and edges, read off the stored layout."""
+    return read_twin(spark, path, side).groupBy("slice_id", "spart", "dpart", F.input_file_name().alias("file")).agg(F.count(F.lit(1)).alias("edges"))
+
+
+def load_dices(spark: SparkSession, path: str, index: DataFrame, side: str = "in") -> DataFrame:
+    """The edges of the dices that the index rows name: only their files are opened (a row for each dice and file)."""
+    rows = index.select("slice_id", "spart", "dpart", "file").distinct().collect()
+    files = sorted({r["file"] for r in rows})
+    wanted = spark.createDataFrame([(r["slice_id"], r["spart"], r["dpart"]) for r in rows], "slice_id int, spart int, dpart int").distinct()
+    schema = read_twin(spark, path, side).schema
+    if not files:
+        return spark.createDataFrame([], schema)
+    e = spark.read.schema(schema).option("basePath", f"{path}/{side}").parquet(*files)
+    return e.join(F.broadcast(wanted), ["slice_id", "spart", "dpart"], "left_semi")
+
+
 def dice_index(diced: DataFrame) -> DataFrame:
     """Dense: a row for each dice."""
     return diced.groupBy("slice_id", "spart", "dpart").agg(F.count(F.lit(1)).alias("edges"), F.min("w").alias("min_w"), F.max("w").alias("max_w"))

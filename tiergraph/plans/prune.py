@@ -7,7 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.draws import draw, trial_table, uniform
+from ..functions.draws import draw, uniform_number
 from .partition import slice_by_bounds
 
 
@@ -37,6 +37,20 @@ class PruneSpec:
         if self.prob not in ("density", "optimal", "uniform"):
             raise ValueError(f"unknown probability {self.prob!r}")
 
+    def checked(self, app: str, **allowed) -> PruneSpec:
+        """The spec, if an application can do all it asks for: `allowed` names the fields it takes, with the values
+        of some (`prob`). Anything else that is set is an error, never ignored."""
+        plain = PruneSpec()
+        for name in ("keep", "renorm", "schedule", "kinds", "pairs", "cuts", "prob"):
+            value = getattr(self, name)
+            if value == getattr(plain, name):
+                continue
+            if name not in allowed or allowed[name] is not True and value not in allowed[name]:
+                raise ValueError(f"{app} doesn't take {name}={value!r}")
+        if self.schedule is not None and (self.pairs or self.cuts):
+            raise ValueError(f"{app} takes a schedule of kept weights or draws, not both")
+        return self
+
     @property
     def version(self) -> str:
         s = self.pairs is not None or self.keep is not None or self.schedule is not None
@@ -67,34 +81,29 @@ def by_kind(edges: DataFrame, kinds: tuple[str, ...]) -> DataFrame:
     return edges.where(F.col("kind").isin(list(kinds)))
 
 
+def slice_pair_draws(probs: list[tuple], trials: int, seed: int, tag: str = "p") -> list[tuple]:
+    """Independent draws with replacement from (k, l, rho) that the driver holds: [(trial, k, l, rho)]. Pairs stand in
+    the order of k and l."""
+    line, at = [], 0.0
+    for k, l_, rho in sorted(probs):
+        at += rho
+        line.append((at, k, l_, rho))
+    out = []
+    for t in range(1, trials + 1):
+        u = uniform_number(tag, t, seed)
+        out.append((t, *next((x for x in line if u < x[0]), line[-1])[1:])) if line else None
+    return out
+
+
 def sample_slice_pairs(probs: DataFrame, trials: int, seed: int, tag: str = "p") -> DataFrame:
-    """Independent draws with replacement of slice pairs (k, l, rho): (trial, k, l, rho)."""
-    pairs = probs.withColumn("key", F.col("k") * 65536 + F.col("l"))
-    spark = probs.sparkSession
-    t = trial_table(spark, trials, seed, tag)
-    cum = pairs.collect()  # slices x slices rows of a manifest
-    cum = sorted(cum, key=lambda r: r["key"])
-    at, bounds = 0.0, []
-    for r in cum:
-        bounds.append((at, at + r["rho"], r["k"], r["l"], r["rho"]))
-        at += r["rho"]
-    if not bounds:
-        return spark.createDataFrame([], "trial long, k int, l int, rho double")
-    pick = F.lit(None).cast("struct<k:int,l:int,rho:double>")
-    for _, hi, k, l_, rho in reversed(bounds):
-        one = F.struct(F.lit(k).cast("int").alias("k"), F.lit(l_).cast("int").alias("l"), F.lit(rho).alias("rho"))
-        pick = one if hi == bounds[-1][1] else F.when(F.col("u") < F.lit(hi), one).otherwise(pick)
-    return t.select("trial", pick.alias("p")).select("trial", "p.k", "p.l", "p.rho")
-
-
-def sample_cuts(probs: DataFrame, z: int, seed: int, by: list[str] | None = None, tag: str = "c") -> DataFrame:
-    """z independent draws of cuts in each group: (by, vertex, rho, mult)."""
-    by = by or []
-    spark = probs.sparkSession
-    groups = probs.select(*by).distinct() if by else spark.range(1).select()
-    t = groups.crossJoin(spark.range(1, z + 1).withColumnRenamed("id", "_draw"))
-    t = t.withColumn("u", uniform(F.lit(tag), *[F.col(c) for c in by], F.col("_draw"), seed))
-    return draw(probs.withColumn("weight", F.col("g")), "vertex", t, by)
+    """slice_pair_draws of a table (k, l, rho), slices x slices rows of a manifest: (trial, k, l, rho)."""
+    got = slice_pair_draws([(r["k"], r["l"], r["rho"]) for r in probs.collect()], trials, seed, tag)
+    return probs.sparkSession.createDataFrame(got, "trial long, k int, l int, rho double")
+
+
+def sample_cuts(probs: DataFrame, z: int, seed: int, by: list[str] | None = None, tag: str = "c", buckets: int = 64, carry: str | None = None) -> DataFrame:
+    """z independent draws of cuts in each group by weight g: (by, vertex, rho, mult, carry)."""
+    return draw(probs.withColumn("weight", F.col("g")), "vertex", z, seed, tag, by, buckets, carry)
 
 
 def sliced_for(edges: DataFrame, bounds: list[float]) -> DataFrame:

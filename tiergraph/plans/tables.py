@@ -50,3 +50,28 @@ def tile(rank, total, tiles: int):
     size, big = F.floor(total / tiles), total % tiles
     cut = big * (size + 1)
     return F.when(rank < cut, F.floor(rank / (size + 1))).otherwise(big + F.floor((rank - cut) / F.greatest(size, F.lit(1)))).cast("int")
+
+
+def running(df: DataFrame, order: list, value: str, name: str) -> DataFrame:
+    """Adds the sum of `value` up to and with each row in a total order, without a one-task window: range partitions
+    add the sums of those before them (one row each) to their own running sums."""
+    n = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    keys = [F.col(c) if isinstance(c, str) else c for c in order]
+    placed = written(df.repartitionByRange(n, *keys).sortWithinPartitions(*keys).withColumn("_at", F.monotonically_increasing_id()), name).withColumn("_part", F.shiftright("_at", 33))
+    sums = placed.groupBy("_part").agg(F.sum(value).alias("_s"))
+    before = Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)  # one row for each partition
+    sums = sums.select(F.col("_part").alias("_p"), F.coalesce(F.sum("_s").over(before), F.lit(0)).alias("_base"))
+    own = F.sum(value).over(Window.partitionBy("_part").orderBy("_at"))
+    return placed.withColumn("_own", own).join(F.broadcast(sums), F.col("_part") == F.col("_p")).select(*df.columns, (F.col("_base") + F.col("_own")).alias(name))
+
+
+def bucketed(df: DataFrame, name: str, key: str, rows: int, by: list[str] | None = None) -> DataFrame:
+    """`df` written once in buckets of `key` (and directories of `by`), sorted by it: a join by the key shuffles only
+    its other side. Big tables get as many buckets as the session has shuffle partitions, small ones fewer."""
+    spark = df.sparkSession
+    n = max(1, min(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-rows // 250_000)))
+    table = f"tiergraph_{name}_{uuid.uuid4().hex}"
+    by = by or []
+    out = df.repartition(n, key).write.bucketBy(n, key).sortBy(key).option("path", new_path(spark, name)).format("parquet")
+    (out.partitionBy(*by) if by else out).saveAsTable(table)
+    return spark.table(table).select(*df.columns)

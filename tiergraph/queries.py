@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import oracle as O
-from .operators import apps, baselines, bounds, density, linalg, measure
+from .operators import apps, baselines, bounds, density, gas, linalg, measure
 from .plans import access, layout, model, partition, prune
 from .plans.prune import PruneSpec
 from .sources import generators, graphs
@@ -109,13 +109,36 @@ _CUT = lambda part, v: f"SELECT slice_id, {part} part, {v} vertex, count(*) edge
 _add("cuts_out", lambda s, d: _r(partition.cuts(_dice(s, d), "out"), 6), _DICED("copurchase") + _CUT("dpart", "src"))
 _add("cuts_in", lambda s, d: _r(partition.cuts(_dice(s, d), "in"), 6), _DICED("copurchase") + _CUT("spart", "dst"))
 _add("index_dice", lambda s, d: layout.dice_index(_dice(s, d)), _DICED("copurchase") + "SELECT slice_id, spart, dpart, count(*) edges, min(w) min_w, max(w) max_w FROM d GROUP BY 1, 2, 3")
-_add("index_strip", lambda s, d: layout.strip_index(_dice(s, d)).select("slice_id", "dpart", F.size("dices").cast("long").alias("dices"), "edges"), _DICED("copurchase") + "SELECT slice_id, dpart, count(DISTINCT spart) dices, count(*) edges FROM d GROUP BY 1, 2")
-_add("index_slice", lambda s, d: layout.slice_index(_dice(s, d)).select("slice_id", F.size("strips").cast("long").alias("strips"), "edges"), _DICED("copurchase") + "SELECT slice_id, count(DISTINCT dpart) strips, count(*) edges FROM d GROUP BY 1")
+_ALL = "SELECT slice_id, dpart, spart, count(*) edges FROM d GROUP BY 1, 2, 3"
 _add(
-    "vertex_index",
-    lambda s, d: layout.vertex_index(_dice(s, d)).select("id", F.size("in_parts").cast("long").alias("n_in"), F.size("out_parts").cast("long").alias("n_out")),
-    _DICED("copurchase") + "SELECT id, count(DISTINCT CASE WHEN i THEN (slice_id, spart, dpart) END) n_in, count(DISTINCT CASE WHEN NOT i THEN (slice_id, spart, dpart) END) n_out FROM (SELECT dst id, TRUE i, slice_id, spart, dpart FROM d UNION ALL SELECT src, FALSE, slice_id, spart, dpart FROM d) GROUP BY 1",
+    "index_strip",
+    lambda s, d: layout.strip_index(_dice(s, d)).select("slice_id", "dpart", F.explode("dices").alias("x"), F.col("edges").alias("strip_edges")).select("slice_id", "dpart", F.col("x.piece").alias("spart"), "x.edges", "strip_edges"),
+    _DICED("copurchase") + f"SELECT slice_id, dpart, spart, edges, sum(edges) OVER (PARTITION BY slice_id, dpart)::BIGINT strip_edges FROM ({_ALL})",
 )
+_add(
+    "index_slice",
+    lambda s, d: layout.slice_index(_dice(s, d)).select("slice_id", F.explode("strips").alias("x"), F.col("edges").alias("slice_edges")).select("slice_id", "x.dpart", F.explode("x.dices").alias("y"), "slice_edges").select("slice_id", "dpart", F.col("y.piece").alias("spart"), "y.edges", "slice_edges"),
+    _DICED("copurchase") + f"SELECT slice_id, dpart, spart, edges, sum(edges) OVER (PARTITION BY slice_id)::BIGINT slice_edges FROM ({_ALL})",
+)
+
+
+def _pieces(s: SparkSession, d: str) -> DataFrame:
+    v = layout.vertex_index(_dice(s, d))
+    side = lambda c, name: v.select("id", F.lit(name).alias("side"), F.explode(c).alias("p")).select("id", "side", "p.*")
+    return side("in_parts", "in").union(side("out_parts", "out"))
+
+
+_add("vertex_index", _pieces, _DICED("copurchase") + "SELECT DISTINCT dst id, 'in' side, slice_id, spart, dpart FROM d UNION ALL SELECT DISTINCT src, 'out', slice_id, spart, dpart FROM d")
+
+
+def _indexed(s: SparkSession, d: str) -> DataFrame:
+    path = layout.write_twins(_dice(s, d))
+    index = layout.file_index(s, path)
+    return layout.load_dices(s, path, index.where("slice_id = 1 and dpart = 0 and spart = 1")).select("src", "dst", "w")
+
+
+_add("load_by_index", _indexed, _DICED("copurchase") + "SELECT src, dst, w FROM d WHERE slice_id = 1 AND dpart = 0 AND spart = 1")
+_add("load_chosen_cuts", lambda s, d: access.load_partition(_twins(s, d, "in"), 1, 0, "in", chosen=s.range(0, 2000, 7).withColumnRenamed("id", "vertex")).select("src", "dst", "w"), _DICED("copurchase") + "SELECT src, dst, w FROM d WHERE slice_id = 1 AND dpart = 0 AND src % 7 = 0 AND src < 2000")
 _CLS = "SELECT id, count(DISTINCT (slice_id, spart, dpart)) dices, count(DISTINCT CASE WHEN u THEN (slice_id, spart, dpart) END) updates FROM (SELECT dst id, TRUE u, slice_id, spart, dpart FROM d UNION ALL SELECT src, FALSE, slice_id, spart, dpart FROM d) GROUP BY 1"
 _add(
     "vertex_classes",
@@ -193,6 +216,9 @@ _add("matmul_by_strips", _strip_product, _T + _EXACT)
 _add("matmul_by_cuts", lambda s, d: _r(linalg.matrix_product(_trade(s, d).withColumn("spart", F.col("dst")), _trade(s, d), ["a_spart"]), 9), _T + _EXACT)
 for _n, _p, _c in (("slice", 6, None), ("cut", None, 10), ("dual", 4, 10)):
     _add(f"matmul_{_n}", lambda s, d, p=_p, c=_c: _r(linalg.drawn_product(_trade(s, d), _trade(s, d), p, c, 2, 5), 9), _TC + f"{O.drawn_product('m', 'm', 'z', _p, _c, 2, 5)} SELECT src, dst, round(w, 9) w FROM z")
+_uni = lambda a, b: f"SELECT k, l, 1.0 / count(*) OVER () rho FROM (SELECT DISTINCT slice_id k FROM {a}), (SELECT DISTINCT slice_id l FROM {b})"
+_add("matmul_uniform", lambda s, d: _r(linalg.drawn_product(_trade(s, d), _trade(s, d), 6, None, 2, 5, "uniform"), 9), _TC + f"{O.drawn_product('m', 'm', 'z', 6, None, 2, 5, probs=_uni('m', 'm'))} SELECT src, dst, round(w, 9) w FROM z")
+_add("matmul_optimal", lambda s, d: _r(linalg.drawn_product(_trade(s, d), _trade(s, d), 6, None, 2, 5, "optimal"), 9), _TC + f"{_PROD}, {O.drawn_product('m', 'm', 'z', 6, None, 2, 5, probs=_OPT)} SELECT src, dst, round(w, 9) w FROM z")
 _X = "x AS MATERIALIZED (SELECT id, (id % 7 + 1)::DOUBLE s FROM (SELECT src id FROM m UNION SELECT dst FROM m))"
 for _n, _p, _c in (("", None, None), ("_slice", 3, None), ("_cut", None, 12), ("_dual", 3, 8)):
     _add(
@@ -227,6 +253,24 @@ _add(
     f"SELECT round((sum((t2 + (g2 - t2) / 5) / rho) - any_value(c2)) / 3, 9) error FROM t2 JOIN g2 USING (k, l) JOIN ({_PP}) USING (k, l), c2",
 )
 _add("norm_gap", _ab(bounds.norm_gap), _TC + f"{_PROD}, s AS (SELECT slice_id, sqrt(sum(w * w)) d FROM m GROUP BY 1) SELECT k, l, round(sqrt(sum(w * w)), 9) norm, round(any_value(a.d * b.d), 9) bound FROM pq JOIN s a ON a.slice_id = k JOIN s b ON b.slice_id = l GROUP BY 1, 2")
+_add(
+    "empirical_error",
+    lambda s, d: _r(measure.empirical_error(_trade(s, d), _trade(s, d), 40, cuts=10), 9),
+    _TC + f"cp AS MATERIALIZED (SELECT run, vertex, g FROM ({_CP}), (SELECT range run FROM range(1, 41))), {O.cut_draws('cp', 10, 1, 'e', 'dr', ('run',))}, x AS MATERIALIZED (SELECT src, dst, w FROM ({_EXACT.replace('round(sum(a.w * b.w), 9)', 'sum(a.w * b.w)')})), y AS MATERIALIZED (SELECT run, a.src, b.dst, sum(a.w * b.w * mult / (10 * rho)) v FROM m a JOIN dr ON vertex = a.dst JOIN m b ON b.src = vertex GROUP BY 1, 2, 3) SELECT run, round(sum((w - coalesce(v, 0)) ** 2), 9) error FROM (SELECT * FROM x, (SELECT range run FROM range(1, 41))) x LEFT JOIN y USING (run, src, dst) GROUP BY 1",
+)
+
+
+def _twin_product(s: SparkSession, d: str) -> DataFrame:
+    path = linalg.product_twins(_trade(s, d), _trade(s, d), 3, 2)
+    both = [layout.read_twin(s, path, side).select(F.lit(side).alias("side"), "slice_id", "spart", "dpart", "w") for side in ("in", "out")]
+    return _piece(both[0].union(both[1]), "side", "slice_id", "spart", "dpart")
+
+
+_add(
+    "product_twins",
+    _twin_product,
+    f"WITH {O.graph('nation_trade')}, {O.transition(bounds=TRADE_BOUNDS)}, e2 AS MATERIALIZED (SELECT a.src, b.dst, sum(a.w * b.w) w, NULL::VARCHAR kind FROM m a JOIN m b ON a.dst = b.src GROUP BY 1, 2), {O.diced(3, 2, 2, 'e2')} SELECT side, slice_id, spart, dpart, {_PIECE} FROM d, (SELECT unnest(['in', 'out']) side) GROUP BY 1, 2, 3, 4",
+)
 _add("reslice_product", lambda s, d: _slices(linalg.repartition_product(_r(linalg.matrix_product(_trade(s, d), _trade(s, d)), 9), 4)), _TC + f"x AS (SELECT *, (ntile(4) OVER (ORDER BY w, src, dst) - 1)::INT slice_id FROM ({_EXACT})) " + _SL)
 _add("product_rows", lambda s, d: measure.product_rows(_g("copurchase")(s, d), _g("copurchase")(s, d)), _W("copurchase") + " SELECT sum(x * y)::BIGINT join_rows FROM (SELECT dst m, count(*) x FROM e GROUP BY 1) JOIN (SELECT src m, count(*) y FROM e GROUP BY 1) USING (m)")
 for _n, _keep, _renorm in (("keep_slices", 2, False), ("keep_slices_renorm", 2, True)):
@@ -245,6 +289,10 @@ for _n, (_p, _c) in _VERSIONS.items():
     _add(f"pagerank{_n}", lambda s, d, p=_p, c=_c, b=_b: _r(apps.pagerank(_g("copurchase")(s, d), prune=PruneSpec(pairs=p, cuts=c), bounds=b), 9), f"WITH {O.pagerank('copurchase', pairs=_p, cuts=_c, bounds=_b)} {_RANK()}")
 _add("pagerank_keep", lambda s, d: _r(apps.pagerank(_g("copurchase")(s, d), prune=PruneSpec(keep=(0.0075, 2.0)), bounds=PART_BOUNDS), 9), f"WITH {O.pagerank('copurchase', bounds=PART_BOUNDS, keep='w >= 0.0075')} {_RANK()}")
 _add("pagerank_progressive", lambda s, d: _r(apps.pagerank(_g("copurchase")(s, d), prune=PruneSpec(schedule=(0.0, 0.006, 0.007))), 9), f"WITH {O.pagerank('copurchase', schedule=(0.0, 0.006, 0.007))} {_RANK()}")
+_add("pagerank_uniform", lambda s, d: _r(apps.pagerank(_g("copurchase")(s, d), prune=PruneSpec(pairs=3, prob="uniform"), bounds=PART_BOUNDS), 9), f"WITH {O.pagerank('copurchase', pairs=3, bounds=PART_BOUNDS, uniform_slices=True)} {_RANK()}")
+for _n, _grid in (("strips", (1, 4, 1)), ("dices", (3, 2, 3))):
+    _add(f"pagerank_{_n}", lambda s, d, g=_grid: _r(apps.pagerank(_g("copurchase")(s, d), grid=g), 9), f"WITH {O.pagerank('copurchase')} {_RANK()}")
+_add("pagerank_dual_strips", lambda s, d: _r(apps.pagerank(_g("copurchase")(s, d), prune=PruneSpec(pairs=3, cuts=400), bounds=PART_BOUNDS, grid=(5, 2, 1)), 9), f"WITH {O.pagerank('copurchase', pairs=3, cuts=400, bounds=PART_BOUNDS)} {_RANK()}")
 _add("pagerank_dangling", lambda s, d: _r(apps.pagerank(_g("page_links")(s, d), dangling="uniform"), 12), f"WITH {O.pagerank('page_links', dangling=True)} SELECT id, round(s, 12) state FROM r5")
 _add("pagerank_links", lambda s, d: _r(apps.pagerank(_g("page_links")(s, d), iters=1), 12), f"WITH {O.pagerank('page_links', 1)} SELECT id, round(s, 12) state FROM r1")
 _add("pagerank_flow", lambda s, d: _r(apps.pagerank(_g("user_flow_merged")(s, d)), 9), f"WITH {O.pagerank('user_flow_merged')} {_RANK()}")
@@ -259,6 +307,12 @@ def _kind_sql(iters: int = 5) -> str:
 
 
 _add("pagerank_by_kind", lambda s, d: _r(apps.pagerank_by_kind(_g("copurchase_priority")(s, d)), 9), _kind_sql())
+_PRIORITIES = ["1-URGENT", "2-HIGH", "3-MEDIUM", "4-NOT SPECIFIED", "5-LOW"]
+KIND_BOUNDS = [0.005, 0.02]
+for _n, (_p, _c) in (("slice", (2, None)), ("cut", (None, 300)), ("dual", (2, 200))):
+    _b = KIND_BOUNDS if _p else None
+    _each = " UNION ALL ".join(f"SELECT '{_k}' kind, id, round(s, 9) state FROM (WITH {O.pagerank('copurchase_priority', 3, pairs=_p, cuts=_c, bounds=_b, where=f'kind = {_k!r}')} SELECT id, s FROM r3)" for _k in _PRIORITIES)
+    _add(f"pagerank_by_kind_{_n}", lambda s, d, p=_p, c=_c, b=_b: _r(apps.pagerank_by_kind(_g("copurchase_priority")(s, d), iters=3, prune=PruneSpec(pairs=p, cuts=c), bounds=b), 9), _each)
 _KIND = "kind = '1-URGENT'"
 _add("influence_kind", lambda s, d: _r(apps.influence(_g("copurchase_priority")(s, d), "1-URGENT"), 9), f"WITH {O.pagerank('copurchase_priority', where=_KIND)} {_RANK()}")
 for _n, (_p, _c) in _VERSIONS.items():
@@ -267,6 +321,7 @@ for _n, (_p, _c) in _VERSIONS.items():
     _add(f"spmv{_n}", lambda s, d, p=_p, c=_c, b=_b: _r(apps.spmv(_g("copurchase")(s, d), prune=PruneSpec(pairs=p, cuts=c), bounds=b), 9), _sq)
 _add("components", lambda s, d: apps.connected_components(_g("page_links")(s, d)), f"WITH {O.graph('page_links')}, {O.labels('e', 8)} SELECT id, label FROM l8")
 _add("components_gas", lambda s, d: apps.connected_components(_g("page_links")(s, d), pointer_jump=False), f"WITH {O.graph('page_links')}, {O.labels('e', 8)} SELECT id, label FROM l8")
+_add("components_grouped", lambda s, d: gas.run(_dice(s, d, "page_links", 1, 3, 3), gas.min_label(), both=True, group="dpart")[0].withColumnRenamed("state", "label"), f"WITH {O.graph('page_links')}, {O.labels('e', 8)} SELECT id, label FROM l8")
 _add("components_similarity", lambda s, d: apps.connected_components(graphs.similarity(s, d, 0.35)), f"WITH e AS MATERIALIZED (SELECT * FROM ({O.GRAPH['similarity']}) WHERE w >= 0.35), {O.labels('e', 10)} SELECT id, label FROM l10")
 _MT = f"WITH {O.graph('nation_trade')}, {O.transition(bounds=TRADE_BOUNDS)}"
 _add("matrix_power2", lambda s, d: _r(apps.matrix_power(_g("nation_trade")(s, d), 2), 9), f"{_MT}, {O.product('m', 'm', 'a2')} SELECT src, dst, round(w, 9) w FROM a2")
@@ -278,13 +333,20 @@ for _n, _p, _c in (("slice", 6, None), ("cut", None, 10), ("dual", 4, 10)):
         lambda s, d, p=_p, c=_c: _r(apps.matrix_power(_g("nation_trade")(s, d), 3, PruneSpec(pairs=p, cuts=c), bounds=TRADE_BOUNDS), 9),
         f"{_MT}, {O.drawn_product('m', 'm', 'z0', _p, _c, 2, 1, 'l0')}, y0 AS MATERIALIZED (SELECT *, {O.slice_case(TRADE_BOUNDS)} slice_id FROM z0), {O.drawn_product('m', 'y0', 'z1', _p, _c, 2, 1, 'l1')} SELECT src, dst, round(w, 9) w FROM z1",
     )
+_add("matrix_power3_keep", lambda s, d: _r(apps.matrix_power(_g("nation_trade")(s, d), 3, PruneSpec(keep=(0.03, 2.0)), bounds=TRADE_BOUNDS), 9), f"{_MT}, mk AS (SELECT * FROM m WHERE w >= 0.03), {O.product('mk', 'mk', 'a2')}, {O.product('mk', 'a2', 'a3')} SELECT src, dst, round(w, 9) w FROM a3")
 _SYM = f"WITH e0 AS MATERIALIZED ({O.GRAPH['nation_trade']}), e AS MATERIALIZED (SELECT src, dst, sum(w) w, NULL::VARCHAR kind FROM (SELECT src, dst, w FROM e0 UNION ALL SELECT dst, src, w FROM e0) GROUP BY 1, 2), t AS (SELECT src, sum(w) t FROM e GROUP BY 1), h AS MATERIALIZED (SELECT src, dst, sum(w) * (0.5::DOUBLE / (SELECT max(t) FROM t)) w FROM (SELECT src, dst, w FROM e UNION ALL SELECT src, src, -t FROM t) GROUP BY 1, 2)"
 _sym = lambda s, d: model.symmetrize(_g("nation_trade")(s, d)).groupBy("src", "dst").agg(F.sum("w").alias("w"))
 _KER = f"{_SYM}, h2 AS MATERIALIZED (SELECT a.src, b.dst, sum(a.w * b.w) / 2 w FROM h a JOIN h b ON a.dst = b.src GROUP BY 1, 2), h3 AS MATERIALIZED (SELECT a.src, b.dst, sum(a.w * b.w) / 3 w FROM h a JOIN h2 b ON a.dst = b.src GROUP BY 1, 2), h4 AS MATERIALIZED (SELECT a.src, b.dst, sum(a.w * b.w) / 4 w FROM h a JOIN h3 b ON a.dst = b.src GROUP BY 1, 2), kk AS MATERIALIZED (SELECT src, dst, sum(w) w FROM (SELECT DISTINCT src, src dst, 1.0 w FROM h UNION ALL SELECT * FROM h UNION ALL SELECT * FROM h2 UNION ALL SELECT * FROM h3 UNION ALL SELECT * FROM h4) GROUP BY 1, 2)"
 _add("diffusion", lambda s, d: _r(apps.diffusion_kernel(_sym(s, d)), 8), f"{_KER} SELECT src, dst, round(w, 8) w FROM kk")
 _add("diffusion_action", lambda s, d: _r(apps.diffusion_kernel(_sym(s, d), vector=_ones(_sym(s, d))), 8), f"{_KER} SELECT src id, round(sum(w * (dst % 7 + 1)), 8) state FROM kk GROUP BY 1")
+_HS = f"hs AS MATERIALIZED (SELECT *, {O.slice_case([0.02], 'abs(w)')} slice_id FROM h)"
 for _n, _p, _c in (("slice", 3, None), ("cut", None, 15), ("dual", 3, 10)):
-    _add(f"diffusion_{_n}", lambda s, d, p=_p, c=_c: _r(apps.diffusion_kernel(_sym(s, d), prune=PruneSpec(pairs=p, cuts=c), bounds=[0.02]), 6))
+    _terms = ", ".join(f"{O.drawn_product('hs', 'hs' if k == 2 else f't{k - 1}', f'z{k}', _p, _c, 2, 1, f'k{k}', ids='h')}, t{k} AS MATERIALIZED (SELECT *, {O.slice_case([0.02], 'abs(w)')} slice_id FROM (SELECT src, dst, w / {k} w FROM z{k}))" for k in (2, 3, 4))
+    _add(
+        f"diffusion_{_n}",
+        lambda s, d, p=_p, c=_c: _r(apps.diffusion_kernel(_sym(s, d), prune=PruneSpec(pairs=p, cuts=c), bounds=[0.02]), 8),
+        f"{_SYM}, {_HS}, {_terms} SELECT src, dst, round(sum(w), 8) w FROM (SELECT DISTINCT src, src dst, 1.0 w FROM h UNION ALL SELECT src, dst, w FROM h UNION ALL SELECT src, dst, w FROM t2 UNION ALL SELECT src, dst, w FROM t3 UNION ALL SELECT src, dst, w FROM t4) GROUP BY 1, 2",
+    )
 
 
 def _labels(s: SparkSession, d: str) -> DataFrame:
@@ -292,15 +354,47 @@ def _labels(s: SparkSession, d: str) -> DataFrame:
     return t.select(F.col("doc_id").alias("id"), F.explode(F.map_from_arrays(F.array(F.lit("quality"), F.lit("toxic")), F.array(F.col("quality").cast("double"), F.col("toxic").cast("double")))).alias("class", "y"))
 
 
-def _classify_sql(iters: int = 3, keep: str = "TRUE") -> str:
-    out = [O.graph("shared_lines_lang"), "y AS MATERIALIZED (SELECT doc_id id, unnest(['quality', 'toxic']) class, unnest([quality, toxic])::DOUBLE y FROM labels)", f"m AS MATERIALIZED (SELECT * FROM (SELECT kind, src, dst, w / sum(w) OVER (PARTITION BY kind, src) w FROM e) WHERE {keep})", "g AS (SELECT kind, avg((a.y = b.y)::INT) weight FROM e JOIN y a ON a.id = src JOIN y b ON b.id = dst AND a.class = b.class GROUP BY 1)", "s0 AS MATERIALIZED (SELECT kind, id, class, y f FROM y, (SELECT DISTINCT kind FROM m))"]
+def _part_labels(s: SparkSession, d: str) -> DataFrame:
+    """Two classes of every second part: large ones and dear ones."""
+    p = graphs.table(s, d, "part").where("p_partkey % 2 = 0")
+    two = F.array(F.struct(F.lit("large").alias("class"), (F.col("p_size") > 25).cast("double").alias("y")), F.struct(F.lit("dear").alias("class"), (F.col("p_retailprice") > 1400).cast("double").alias("y")))
+    return p.select(F.col("p_partkey").alias("id"), F.explode(two).alias("x")).select("id", "x.*")
+
+
+_Y_DOCS = "y AS MATERIALIZED (SELECT doc_id id, unnest(['quality', 'toxic']) class, unnest([quality, toxic])::DOUBLE y FROM labels)"
+_Y_PARTS = "y AS MATERIALIZED (SELECT p_partkey id, unnest(['large', 'dear']) class, unnest([(p_size > 25)::INT, (p_retailprice > 1400)::INT])::DOUBLE y FROM part WHERE p_partkey % 2 = 0)"
+
+
+def _classify_sql(g: str, y: str, iters: int = 3, keep: str = "TRUE", share: str = "avg((a.y = b.y)::INT)", pairs: int | None = None, cuts: int | None = None) -> str:
+    out = [O.graph(g), y, f"m AS MATERIALIZED (SELECT * FROM (SELECT kind, src, dst, w / sum(w) OVER (PARTITION BY kind, src) w FROM e WHERE kind IS NOT NULL) WHERE {keep})", f"g0 AS MATERIALIZED (SELECT kind, {share} weight FROM e JOIN y a ON a.id = src JOIN y b ON b.id = dst AND a.class = b.class GROUP BY 1)"]
+    if pairs:
+        out.append("pk AS MATERIALIZED (SELECT kind k, 0 l, weight * n / sum(weight * n) OVER () rho FROM g0 JOIN (SELECT kind, sqrt(sum(w * w)) n FROM m GROUP BY 1) USING (kind) WHERE weight * n > 0)")
+        out.append(O.pair_draws("pk", pairs, 1, "pc", "pd"))
+        out.append(f"g AS MATERIALIZED (SELECT kind, any_value(weight) * sum(1 / ({pairs} * rho)) weight FROM g0 JOIN pd ON kind = k GROUP BY 1)")
+    else:
+        out.append("g AS (SELECT * FROM g0)")
+    out.append("s0 AS MATERIALIZED (SELECT kind, id, class, y f FROM y, (SELECT DISTINCT kind FROM m))")
     for k in range(iters):
-        out.append(f"s{k + 1} AS MATERIALIZED (SELECT kind, id, class, sum(f) f FROM (SELECT kind, id, class, f * {1 - 0.85!r} f FROM s0 UNION ALL SELECT m.kind, dst, class, sum(w * f * 0.85) FROM m JOIN s{k} s ON s.kind = m.kind AND s.id = src GROUP BY 1, 2, 3) GROUP BY 1, 2, 3)")
+        x = f"s{k}"
+        if cuts:
+            x = f"x{k}"
+            out.append(f"q{k} AS MATERIALIZED (SELECT kind, class, vertex, d * abs(f) g, f FROM (SELECT kind, src vertex, sqrt(sum(w * w)) d FROM m GROUP BY 1, 2) JOIN s{k} s USING (kind) WHERE s.id = vertex)")
+            out.append(O.cut_draws(f"q{k}", cuts, 1, f"c{k}", f"c{k}", ("kind", "class")))
+            out.append(f"x{k} AS MATERIALIZED (SELECT kind, c.vertex id, class, f * mult / ({cuts} * rho) f FROM c{k} c JOIN q{k} q USING (kind, class, vertex))")
+        out.append(f"s{k + 1} AS MATERIALIZED (SELECT kind, id, class, sum(f) f FROM (SELECT kind, id, class, f * {1 - 0.85!r} f FROM s0 UNION ALL SELECT m.kind, dst, class, sum(w * f * 0.85) FROM m JOIN {x} s ON s.kind = m.kind AND s.id = src GROUP BY 1, 2, 3) GROUP BY 1, 2, 3)")
     return f"WITH {', '.join(out)} SELECT id, class, round(sum(weight * f), 9) score FROM s{iters} JOIN g USING (kind) GROUP BY 1, 2"
 
 
-_add("classify", lambda s, d: _r(apps.classify(graphs.shared_lines(s, d), _labels(s, d)), 9), _classify_sql())
-_add("classify_keep", lambda s, d: _r(apps.classify(graphs.shared_lines(s, d), _labels(s, d), prune=PruneSpec(keep=(0.05, 2.0))), 9), _classify_sql(keep="w >= 0.05"))
+_add("classify", lambda s, d: _r(apps.classify_lines(graphs.shared_lines(s, d), _labels(s, d)), 9), _classify_sql("shared_pairs_lang", _Y_DOCS, share="sum(w * (a.y = b.y)::INT) / sum(w)"))
+for _n, _spec, _more in (
+    ("parts", {}, {}),
+    ("keep", {"keep": (0.003, 2.0)}, {"keep": "w >= 0.003"}),
+    ("keep_kinds", {"keep": 2}, {"keep": "kind IN (SELECT kind FROM (SELECT kind, src, dst, w / sum(w) OVER (PARTITION BY kind, src) w FROM e) GROUP BY 1 ORDER BY sum(w * w) DESC, 1 LIMIT 2)"}),
+    ("slice", {"pairs": 3}, {"pairs": 3}),
+    ("cut", {"cuts": 200}, {"cuts": 200}),
+    ("dual", {"pairs": 3, "cuts": 100}, {"pairs": 3, "cuts": 100}),
+):
+    _add(f"classify_{_n}", lambda s, d, c=_spec: _r(apps.classify(_g("copurchase_priority")(s, d), _part_labels(s, d), prune=PruneSpec(**c)), 9), _classify_sql("copurchase_priority", _Y_PARTS, **_more))
 _add("topk_rank", lambda s, d: _r(apps.top_k(_r(apps.pagerank(_g("copurchase")(s, d)), 9)), 9), f"WITH {O.pagerank('copurchase')} SELECT id, round(s, 9) state FROM r5 ORDER BY round(s, 9) DESC, id LIMIT 10")
 
 

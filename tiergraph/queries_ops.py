@@ -12,7 +12,7 @@ from . import oracle as O
 from .functions import draws, udf
 from .operators import apps, density
 from .plans import layout, model, partition
-from .queries import TRADE_BOUNDS, _g, _r, _trade
+from .queries import TRADE_BOUNDS, _g, _levels_sql, _r, _trade
 from .sources import formats, graphs
 from .sources.graphs import table
 from .streaming import streams
@@ -200,12 +200,18 @@ def array_funcs(s, d):
     return a.select("src", F.size("l").cast("long").alias("n"), F.size(F.filter("l", lambda x: x % 2 == 0)).cast("long").alias("even"), F.array_min("l").alias("least"), F.exists("l", lambda x: x % 10 == 3).alias("three"))
 
 
-@query("map_states", w("user_flow") + "SELECT src, kind, count(*) n FROM e WHERE kind IN ('click', 'view') GROUP BY 1, 2")
+@query("map_states", w("user_flow") + "SELECT id, kind, max(n) n FROM (SELECT src id, kind, count(*) n FROM e GROUP BY 1, 2 UNION ALL SELECT dst, kind, count(*) FROM e GROUP BY 1, 2) GROUP BY 1, 2")
 def map_states(s, d):
-    g = _g("user_flow")(s, d).where("kind in ('click', 'view')").groupBy("src", "kind").agg(n())
-    m = g.groupBy("src").agg(F.map_from_entries(F.collect_list(F.struct("kind", "n"))).alias("m"))
-    both = m.withColumn("m", F.map_zip_with("m", "m", lambda k, a, b: F.greatest(a, b)))
-    return both.select("src", F.explode("m").alias("kind", "n"))
+    e = _g("user_flow")(s, d)
+
+    def states(end: str, name: str) -> DataFrame:
+        g = e.groupBy(F.col(end).alias("id"), "kind").agg(n())
+        return g.groupBy("id").agg(F.map_from_entries(F.collect_list(F.struct("kind", "n"))).alias(name))
+
+    both = states("src", "sent").join(states("dst", "got"), "id", "full")
+    empty = F.create_map().cast("map<string,bigint>")
+    merged = F.map_zip_with(F.coalesce("sent", empty), F.coalesce("got", empty), lambda k, a, b: F.greatest(a, b))
+    return both.select("id", F.explode(merged).alias("kind", "n"))
 
 
 add("json_props", lambda s, d: table(s, d, "events").select("event_id", F.from_json("props", "k long").getField("k").alias("k")), "SELECT event_id, json_extract_string(props, '$.k')::BIGINT k FROM events")
@@ -245,6 +251,19 @@ def udtf_trials(s, d):
     return s.sql("SELECT trial, round(u, 12) u FROM draw_trials(20, 9)")
 
 
+@query("rmat_edges", _levels_sql(300, 6, [0.45, 0.15, 0.15, 0.25], 2, 5).replace(", 1.0::DOUBLE w, NULL::VARCHAR kind", ""))
+def rmat_edges(s, d):
+    udf.register(s)
+    return s.sql("SELECT src, dst FROM rmat_edges(6, 300, 5)")
+
+
+@query("sql_rmspe", "SELECT round(sqrt(avg(((o_totalprice - round(o_totalprice, -3)) / o_totalprice) ** 2)), 9) error FROM orders")
+def sql_rmspe(s, d):
+    udf.register(s)
+    table(s, d, "orders").createOrReplaceTempView("orders_")
+    return s.sql("SELECT round(rmspe(o_totalprice, round(o_totalprice, -3)), 9) error FROM orders_")
+
+
 add("block_kernel", lambda s, d: _r(udf.block_product(_trade(s, d), _trade(s, d), 8), 9), f"WITH {O.graph('nation_trade')}, {O.transition(bounds=TRADE_BOUNDS)} SELECT a.src, b.dst, round(sum(a.w * b.w), 9) w FROM m a JOIN m b ON a.dst = b.src GROUP BY 1, 2")
 
 
@@ -267,15 +286,16 @@ def _win(df: DataFrame) -> DataFrame:
 
 add("stream_tumbling", lambda s, d: _win(streams.finished(streams.windowed(streams.events(s, d), F.window("ts", "1 day"), "event_type"))), f"SELECT strftime(b, '%Y-%m-%d %H:%M:%S') AS start, event_type kind, {_PAIR} FROM (SELECT *, date_trunc('day', ts) b FROM events) WHERE b + INTERVAL 1 DAY <= {_CLOSED} GROUP BY 1, 2")
 add("stream_sliding", lambda s, d: _win(streams.finished(streams.windowed(streams.events(s, d), F.window("ts", "2 days", "1 day"), "event_type"))), f"SELECT strftime(b, '%Y-%m-%d %H:%M:%S') AS start, event_type kind, {_PAIR} FROM (SELECT *, date_trunc('day', ts) - (i * INTERVAL 1 DAY) b FROM events, range(2) t(i)) WHERE b + INTERVAL 2 DAY <= {_CLOSED} GROUP BY 1, 2")
-add("stream_session", lambda s, d: streams.finished(streams.windowed(streams.events(s, d), F.session_window("ts", "6 hours"), "user_id")).groupBy("user_id").agg(F.sum("edges").alias("edges"), F.count(F.lit(1)).alias("sessions")))
+add("stream_session", lambda s, d: streams.finished(streams.windowed(streams.events(s, d), F.session_window("ts", "6 hours"), "user_id")).groupBy("user_id").agg(F.sum("edges").alias("edges"), F.count(F.lit(1)).alias("sessions")), f"SELECT user_id, sum(n)::BIGINT edges, count(*) sessions FROM (SELECT user_id, g, count(*) n, max(ts) last FROM (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) g FROM (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 6 HOUR THEN 0 ELSE 1 END new FROM events)) GROUP BY 1, 2) WHERE last + INTERVAL 6 HOUR <= {_CLOSED} GROUP BY 1")
 add("stream_dedup", lambda s, d: streams.finished(streams.events(s, d).withWatermark("ts", "1 hour").dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "user_id")), "SELECT DISTINCT event_id, user_id FROM events")
 
 
-@query("stream_late", "SELECT count(*) n FROM events")
-def stream_late(s, d):
-    return streams.finished(streams.events(s, d).withWatermark("ts", "1 hour").select("event_id", "ts")).agg(n())
-
-
+_LATE = "(SELECT max(ts) - INTERVAL 1 HOUR FROM events WHERE event_id % 10 <> 0)"
+add(
+    "stream_late",
+    lambda s, d: _win(streams.finished(streams.windowed(streams.out_of_order(s, d), F.window("ts", "1 day"), "event_type"))),
+    f"SELECT strftime(b, '%Y-%m-%d %H:%M:%S') AS start, event_type kind, {_PAIR} FROM (SELECT *, date_trunc('day', ts) b FROM events) WHERE b + INTERVAL 1 DAY <= {_CLOSED} AND (event_id % 20 <> 0 OR b + INTERVAL 1 DAY > {_LATE}) GROUP BY 1, 2",
+)
 add("stream_static_join", lambda s, d: streams.finished(streams.events(s, d).join(F.broadcast(table(s, d, "nation").select(F.col("n_nationkey").cast("long").alias("k"), "n_name")), F.pmod("user_id", F.lit(25)) == F.col("k")).select("event_id", "n_name")), "SELECT event_id, n_name FROM events JOIN nation ON user_id % 25 = n_nationkey")
 
 
@@ -289,10 +309,17 @@ def stream_stream_join(s, d):
 add("stream_degree", lambda s, d: streams.finished(streams.degrees(streams.events(s, d)), "update").groupBy("user_id").agg(F.max("degree").alias("degree")), "SELECT user_id, count(*) degree FROM events GROUP BY 1")
 
 
-@query("stream_rank_refresh")
-def stream_rank_refresh(s, d):
+def _stream_edges(s: SparkSession, d: str) -> DataFrame:
     after = table(s, d, "events").select((F.col("event_id") - 1).alias("event_id"), F.col("user_id").alias("dst"))
-    edges = streams.events(s, d).join(F.broadcast(after), "event_id").select(F.col("user_id").alias("src"), "dst", F.col("value").alias("w"), F.lit(None).cast("string").alias("kind"))
+    return streams.events(s, d).join(after, "event_id").select(F.col("user_id").alias("src"), "dst", F.col("value").alias("w"), F.lit(None).cast("string").alias("kind"))
+
+
+add("stream_components", lambda s, d: streams.least_labels(_stream_edges(s, d)), f"WITH {O.graph('user_flow')}, {O.labels('e', 8)} SELECT id, label FROM l8")
+
+
+@query("stream_rank_refresh", f"WITH {O.pagerank('user_flow', 3)} SELECT id, round(s, 9) state FROM r3")
+def stream_rank_refresh(s, d):
+    edges = _stream_edges(s, d)
     return _r(streams.rank_refresh(edges, lambda e, old: apps.pagerank(e, iters=3, start=old)), 9)
 
 

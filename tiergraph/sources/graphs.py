@@ -82,14 +82,14 @@ def user_flow_merged(spark: SparkSession, sf_dir: str) -> DataFrame:
     return merged.withColumn("kind", F.lit(None).cast("string"))
 
 
-def shared_lines(spark: SparkSession, sf_dir: str, kind: str = "lang", least: int = 40, most: int = 50) -> DataFrame:
-    """Documents that share a trimmed line of at least `least` characters, by lines that 2 to `most` documents have."""
+def shared_lines(spark: SparkSession, sf_dir: str, kind: str = "lang", least: int = 40) -> DataFrame:
+    """Documents that share a trimmed line of at least `least` characters, as lines and their members: an edge from the
+    document to a vertex of the line, for every line that two documents or more have, however many. Pairs of
+    documents are not spelt out: a line that n documents share stands for n * (n - 1) of them (see `classify_lines`)."""
     d = table(spark, sf_dir, "documents").select("doc_id", F.col(kind).alias("kind"), F.explode(F.split("text", "\n")).alias("line"))
-    lines = d.select("doc_id", "kind", F.trim("line").alias("line")).where(F.length("line") >= least).distinct()
-    often = lines.groupBy("line").agg(F.count(F.lit(1)).alias("n")).where(f"n between 2 and {most}").select("line")
-    own = lines.join(often, "line")
-    a, b = own.select("line", F.col("doc_id").alias("src"), "kind"), own.select("line", F.col("doc_id").alias("dst"))
-    return a.join(b, "line").where("src != dst").groupBy("src", "dst", "kind").agg(F.count(F.lit(1)).cast("double").alias("w")).select("src", "dst", "w", "kind")
+    lines = d.select("doc_id", "kind", F.trim("line").alias("line")).where(F.length("line") >= least).select("doc_id", "kind", text_id(F.col("line")).alias("line")).distinct()
+    often = lines.groupBy("line").agg(F.count_distinct("doc_id").alias("n")).where("n > 1").select("line")
+    return lines.join(often, "line").select(F.col("doc_id").alias("src"), F.col("line").alias("dst"), F.lit(1.0).alias("w"), "kind")
 
 
 def text_id(text: Column) -> Column:

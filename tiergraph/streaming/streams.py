@@ -9,7 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..plans.tables import new_path
+from ..plans.tables import new_path, written
 
 
 def events(spark: SparkSession, sf_dir: str, files: int = 1) -> DataFrame:
@@ -35,7 +35,7 @@ def finished(stream: DataFrame, mode: str = "append") -> DataFrame:
         q.awaitTermination()
         return spark.read.schema(stream.schema).parquet(out)
     name = f"sink_{uuid.uuid4().hex}"
-    q = stream.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True).start()
+    q = stream.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", new_path(spark, "sink-log")).trigger(availableNow=True).start()
     q.awaitTermination()
     return spark.table(name)
 
@@ -58,6 +58,39 @@ def degrees(stream: DataFrame) -> DataFrame:
     return stream.groupBy("user_id").applyInPandasWithState(count, "user_id long, degree long", "n long", "update", GroupStateTimeout.NoTimeout)
 
 
+def out_of_order(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The events as a stream of three files: nine tenths, then two batches of what was held back, from all times. Rows
+    of the third that lie behind the watermark of the first are late."""
+    e = spark.read.parquet(f"{sf_dir}/events.parquet")
+    path = new_path(spark, "events")
+    for rows in (e.where("event_id % 10 != 0"), e.where("event_id % 20 = 10"), e.where("event_id % 20 = 0")):
+        rows.coalesce(1).write.mode("append").parquet(path)
+    return spark.readStream.schema(e.schema).option("maxFilesPerTrigger", 1).parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def least_labels(stream: DataFrame) -> DataFrame:
+    """(id, label): connected components of all edges so far, the least vertex of each. Each micro-batch links the
+    labels that its edges join, so its work is the batch's and the labels', not all edges'."""
+    spark, last = stream.sparkSession, {}
+
+    def merge(batch: DataFrame, k: int) -> None:
+        from ..operators.apps import connected_components
+
+        e = written(batch.select("src", "dst"), "batch")
+        ids = e.select(F.explode(F.array("src", "dst")).alias("id")).distinct()
+        old = last.get("labels")
+        known = ids.select("id", F.col("id").alias("label")) if old is None else old.join(ids, "id", "full").select("id", F.coalesce("label", "id").alias("label"))
+        known = written(known, "labels")
+        of = lambda end: known.select(F.col("id").alias(end), F.col("label").alias(f"{end}_label"))
+        links = e.join(of("src"), "src").join(of("dst"), "dst").select(F.col("src_label").alias("src"), F.col("dst_label").alias("dst")).distinct()
+        joined = connected_components(links).select(F.col("id").alias("label"), F.col("label").alias("least"))
+        last["labels"] = written(known.join(joined, "label", "left").select("id", F.coalesce("least", "label").alias("label")), "labels")
+
+    q = stream.writeStream.foreachBatch(merge).option("checkpointLocation", new_path(spark, "labels-log")).trigger(availableNow=True).start()
+    q.awaitTermination()
+    return last["labels"]
+
+
 def rank_refresh(stream: DataFrame, rank: Callable[[DataFrame, DataFrame | None], DataFrame]) -> DataFrame:
     """After each micro-batch the ranking of all edges so far, started from the last one; returns the last."""
     spark, edges, last = stream.sparkSession, new_path(stream.sparkSession, "edges"), {}
