@@ -5,6 +5,8 @@ Each takes an edge table and a PruneSpec; edges are written once, then each iter
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -70,11 +72,13 @@ def pagerank(edges: DataFrame, d: float = 0.85, iters: int = 5, prune: PruneSpec
     in along normalized edges. `dangling='uniform'` deals the rank of vertices without out-edges to all. With `grid`
     (p, q, r) strips are read and updated one after the other; with `store` the matrix is there already."""
     prune.checked("pagerank", **_VECTOR)
-    e0 = by_kind(edges, prune.kinds) if prune.kinds else edges
-    e0 = e0 if store is not None else written(e0.select("src", "dst", "w"), "graph")
-    ids = written(model.EdgeCube(e0).vertices, "vertices")
+    if store is not None:
+        m, ids = store, store.vertices
+    else:
+        e0 = written((by_kind(edges, prune.kinds) if prune.kinds else edges).select("src", "dst", "w"), "graph")
+        ids = written(model.EdgeCube(e0).vertices, "vertices")
+        m = prepared(e0, replace(prune, kinds=None), True, bounds, grid)
     n = ids.count()
-    m = store or prepared(e0, PruneSpec(**{**prune.__dict__, "kinds": None}), True, bounds, grid)
     state = ids.select("id", F.lit(1.0 / n if n else 0.0).alias("state")) if start is None else ids.join(start, "id", "left").select("id", F.coalesce("state", F.lit(1.0 / max(n, 1))).alias("state"))
     tips = m.edges.select(F.col("src").alias("id")).distinct() if dangling == "uniform" else None
     for k in range(iters):
@@ -102,7 +106,7 @@ def pagerank_by_kind(edges: DataFrame, d: float = 0.85, iters: int = 5, prune: P
     if prune.version != "exact":
         out = None
         for k in sorted(r["kind"] for r in edges.where("kind is not null").select("kind").distinct().collect()):
-            one = pagerank(edges, d, iters, PruneSpec(**{**prune.__dict__, "kinds": (k,)}), bounds=bounds).select(F.lit(k).alias("kind"), "id", "state")
+            one = pagerank(edges, d, iters, replace(prune, kinds=(k,)), bounds=bounds).select(F.lit(k).alias("kind"), "id", "state")
             out = one if out is None else out.union(one)
         return out
     e = written(edges.join(edges.groupBy("kind", "src").agg(F.sum("w").alias("t")).where("t > 0"), ["kind", "src"]).select("kind", "src", "dst", (F.col("w") / F.col("t")).alias("w")), "matrix")
@@ -127,7 +131,8 @@ def spmv(edges: DataFrame, x: DataFrame | None = None, iters: int = 1, prune: Pr
     prune.checked("spmv", **_VECTOR)
     e0 = edges if store is not None else written(edges, "graph")
     m = store or prepared(e0, prune, normalize, bounds, grid)
-    state = x if x is not None else model.EdgeCube(e0).vertices.select("id", F.lit(1.0).alias("state"))
+    ids = store.vertices if store is not None else model.EdgeCube(e0).vertices
+    state = x if x is not None else ids.select("id", F.lit(1.0).alias("state"))
     for k in range(iters):
         state = _flow(m, written(state, "state") if prune.cuts is not None else state, prune, k, 1.0, grid)
         if k % 3 == 2:
@@ -173,17 +178,31 @@ def _by_size(c: DataFrame, bounds: list[float] | None) -> DataFrame:
     return partition.slice_by_bounds(c.select("src", "dst", F.abs("w").alias("w"), F.col("w").alias("_w")), bounds).select("src", "dst", F.col("_w").alias("w"), "slice_id")
 
 
-def matrix_power(edges: DataFrame, k: int = 2, prune: PruneSpec = EXACT, method: str = "left", bounds: list[float] | None = None, normalize: bool = True) -> DataFrame:
+def _stripped(e: DataFrame, c: DataFrame, ranges: DataFrame | None, strips: int) -> DataFrame:
+    """e x c, one strip of c's columns after the other: only its share of the cells is made at a time."""
+    if ranges is None:
+        return matrix_product(e, c)
+    c, out = written(partition.with_parts(c.select("src", "dst", "w"), ranges, "dst", "dpart"), "columns"), None
+    for k in range(strips):
+        one = written(matrix_product(e, c.where(F.col("dpart") == k)), "strip")
+        out = one if out is None else out.union(one)
+    return out
+
+
+def matrix_power(edges: DataFrame, k: int = 2, prune: PruneSpec = EXACT, method: str = "left", bounds: list[float] | None = None, normalize: bool = True, strips: int | None = None) -> DataFrame:
     """A to the power k by multiplying from the left, or by squaring. Kept slices are multiplied exactly. Drawn versions
     multiply from the left, each time with fresh draws, which keeps them unbiased; squaring a drawn matrix draws two
     samples a level."""
     prune.checked("matrix_power", **_PRODUCT)
+    if strips and (prune.pairs or prune.cuts or method != "left"):
+        raise ValueError("strips are for exact products from the left; drawn ones take q")
     e, bounds = _products(edges, prune, bounds, normalize)
     if prune.pairs is None and prune.cuts is None:
         if method == "left":
             out = e.select("src", "dst", "w")
+            ranges = written(partition.vertex_ranges(e, strips), "ranges") if strips else None
             for _ in range(k - 1):
-                out = written(matrix_product(e, out), "power")
+                out = written(_stripped(e, out, ranges, strips), "power")
             return out
         out, base = None, e.select("src", "dst", "w")
         while k:
@@ -209,7 +228,7 @@ def matrix_power(edges: DataFrame, k: int = 2, prune: PruneSpec = EXACT, method:
     return out.select("src", "dst", "w")
 
 
-def diffusion_kernel(edges: DataFrame, b: float = 0.5, terms: int = 4, prune: PruneSpec = EXACT, vector: DataFrame | None = None, bounds: list[float] | None = None) -> DataFrame:
+def diffusion_kernel(edges: DataFrame, b: float = 0.5, terms: int = 4, prune: PruneSpec = EXACT, vector: DataFrame | None = None, bounds: list[float] | None = None, strips: int | None = None) -> DataFrame:
     """Sum over k <= terms of beta**k / k! * H**k with H = A - D and D the row sums; beta is b over the largest row
     sum, so that the cut series stays tame. Cells (src, dst, w), or the action on a vector (id, state), exact only.
     Slices are of the size of H's cells."""
@@ -230,13 +249,15 @@ def diffusion_kernel(edges: DataFrame, b: float = 0.5, terms: int = 4, prune: Pr
             total = total.union(term)
         return total.groupBy("id").agg(F.sum("state").alias("state"))
     one = h.select(F.explode(F.array("src", "dst")).alias("src")).distinct().select("src", F.col("src").alias("dst"), F.lit(1.0).alias("w"))
-    hs, bounds = _products(h, PruneSpec(**{**prune.__dict__, "kinds": None}), bounds, False)
+    hs, bounds = _products(h, replace(prune, kinds=None), bounds, False)
     first = hs.select("src", "dst", "w")
     total, term = one.union(first), hs
     drawn = prune.pairs is not None or prune.cuts is not None
-    ranges = written(partition.vertex_ranges(h, prune.q, "src"), "ranges") if prune.cuts is not None else None
+    if drawn and strips:
+        raise ValueError("strips are for exact products; drawn ones take q")
+    ranges = written(partition.vertex_ranges(h, strips or prune.q, "src"), "ranges") if strips or prune.cuts is not None else None
     for k in range(2, terms + 1):
-        c = drawn_product(hs, term, prune.pairs, prune.cuts, prune.q, prune.seed, prune.prob, f"k{k}", ranges, ranges) if drawn else matrix_product(hs, term)
+        c = drawn_product(hs, term, prune.pairs, prune.cuts, prune.q, prune.seed, prune.prob, f"k{k}", ranges, ranges) if drawn else _stripped(hs, term, ranges, strips or 0)
         c = written(c.select("src", "dst", (F.col("w") / k).alias("w")), "term")
         total = total.union(c)
         term = _by_size(c, bounds)

@@ -51,14 +51,23 @@ def _naive(e: DataFrame):
 STYLES = {"vertex_centric": _vertex_centric, "interval_shards": _interval_shards, "edge_stream": _edge_stream, "naive": _naive}
 
 
-def pagerank(style: str, edges: DataFrame, d: float = 0.85, iters: int = 5) -> DataFrame:
-    edges = written(edges.select("src", "dst", "w"), "graph")
-    ids = written(model.EdgeCube(edges).vertices, "vertices")
-    n = ids.count()
-    step = STYLES[style](model.transition(edges).select("src", "dst", "w"))
+class Prepared:
+    """The graph as a style keeps it: its vertices, their number, and the step that a vector takes along normalized edges."""
+
+    def __init__(self, style: str, edges: DataFrame, normalized: bool = False):
+        e = edges.select("src", "dst", "w") if normalized else written(edges.select("src", "dst", "w"), "graph")
+        self.ids = written(model.EdgeCube(e).vertices, "vertices")
+        self.n = self.ids.count()
+        e = e if normalized else written(model.transition(e).select("src", "dst", "w"), "normalized")
+        self.step = STYLES[style](e)
+
+
+def pagerank(style: str, edges: DataFrame, d: float = 0.85, iters: int = 5, prepared: Prepared | None = None) -> DataFrame:
+    p = prepared or Prepared(style, edges)
+    ids, n = p.ids, p.n
     state = ids.select("id", F.lit(1.0 / max(n, 1)).alias("state"))
     for k in range(iters):
-        flow = step(state).withColumnRenamed("state", "flow")
+        flow = p.step(state).withColumnRenamed("state", "flow")
         state = ids.join(flow, "id", "left").select("id", (F.lit((1 - d) / max(n, 1)) + d * F.coalesce("flow", F.lit(0.0))).alias("state"))
         if k % 4 == 3 or k == iters - 1:
             state = written(state, "rank")
@@ -81,8 +90,17 @@ def components(style: str, edges: DataFrame) -> DataFrame:
         lists = written(both.groupBy("src").agg(F.collect_list("dst").alias("out")), "adjacency")
         send = lambda x: lists.join(x, F.col("src") == F.col("id")).select(F.explode("out").alias("id"), "label")
     elif style == "interval_shards":
-        d = written(with_parts(both.withColumn("w", F.lit(1.0)), vertex_ranges(both.withColumn("w", F.lit(1.0)), 4, "dst"), "dst", "interval"), "shards")
-        send = lambda x: d.join(x, F.col("src") == F.col("id")).select(F.col("dst").alias("id"), "label")
+        e = both.withColumn("w", F.lit(1.0))
+        d = written(with_parts(e, vertex_ranges(e, 4, "dst"), "dst", "interval").repartition("interval").sortWithinPartitions("interval", "src"), "shards")
+
+        def send(x: DataFrame) -> DataFrame:
+            """One interval after the other, each reduced to its own least labels."""
+            out = None
+            for k in range(4):
+                part = d.where(F.col("interval") == k).join(x, F.col("src") == F.col("id")).groupBy(F.col("dst").alias("id")).agg(F.min("label").alias("label"))
+                out = part if out is None else out.union(part)
+            return out
+
     else:
         e = written(both, "stream")
         send = lambda x: written(e.join(x, F.col("src") == F.col("id")).select(F.col("dst").alias("id"), "label"), "updates") if style == "edge_stream" else e.join(x, F.col("src") == F.col("id")).select(F.col("dst").alias("id"), "label")
@@ -98,6 +116,8 @@ def components(style: str, edges: DataFrame) -> DataFrame:
 def power(style: str, edges: DataFrame, k: int = 2, blocks: int = 4) -> DataFrame:
     """A to the power k, one block of columns at a time."""
     e = written(model.transition(edges).select("src", "dst", "w"), "matrix")
+    if style == "interval_shards":  # A's rows too are taken one interval after the other
+        rows = written(with_parts(e, vertex_ranges(e, blocks, "src"), "src", "interval").repartition("interval").sortWithinPartitions("interval", "dst"), "shards")
     out = e
     for _ in range(k - 1):
         cols = written(with_parts(out, vertex_ranges(out, blocks, "dst"), "dst", "block"), "columns")
@@ -107,6 +127,11 @@ def power(style: str, edges: DataFrame, k: int = 2, blocks: int = 4) -> DataFram
             if style == "vertex_centric":
                 lists = one.groupBy("m").agg(F.collect_list(F.struct("j", "y")).alias("out"))
                 p = e.join(lists, F.col("dst") == F.col("m")).select("src", "w", F.explode("out").alias("o")).groupBy("src", F.col("o.j").alias("dst")).agg(F.sum(F.col("w") * F.col("o.y")).alias("w"))
+            elif style == "interval_shards":
+                p = None
+                for r in range(blocks):
+                    part = rows.where(F.col("interval") == r).withColumnRenamed("dst", "m").join(one, "m").groupBy("src", F.col("j").alias("dst")).agg(F.sum(F.col("w") * F.col("y")).alias("w"))
+                    p = part if p is None else p.union(part)
             else:
                 p = e.withColumnRenamed("dst", "m").join(one, "m")
                 p = written(p.select("src", F.col("j").alias("dst"), (F.col("w") * F.col("y")).alias("u")), "updates") if style == "edge_stream" else p.select("src", F.col("j").alias("dst"), (F.col("w") * F.col("y")).alias("u"))

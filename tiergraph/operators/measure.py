@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import os
 import time
 from collections.abc import Callable
 
@@ -144,3 +145,32 @@ def utilization(event_log: str, spark) -> DataFrame:
     num = lambda p: F.get_json_object("value", p).cast("double")
     t = e.select(num("$.Task Info.Launch Time").alias("a"), num("$.Task Info.Finish Time").alias("b"), num("$.Task Metrics.Executor CPU Time").alias("cpu"), num("$.Task Metrics.Peak Execution Memory").alias("mem"))
     return t.agg((F.sum("cpu") / 1e6).alias("cpu_ms"), F.sum(F.col("b") - F.col("a")).alias("busy_ms"), (F.max("b") - F.min("a")).alias("wall_ms"), F.max("mem").alias("peak_memory"))
+
+
+class Resources:
+    """`with Resources(spark) as r: ...`: wall and CPU seconds of this JVM, its share of the cores, and the peak of its
+    heap. For runs in one process; on a cluster `utilization` reads the event log."""
+
+    def __init__(self, spark, cores: int):
+        self.cores = cores
+        beans = spark._jvm.java.lang.management.ManagementFactory
+        self.pid = int(beans.getRuntimeMXBean().getName().split("@")[0])
+        self.pools = [p for p in beans.getMemoryPoolMXBeans() if str(p.getType().name()) == "HEAP"]
+
+    def __enter__(self) -> Resources:
+        for p in self.pools:
+            p.resetPeakUsage()
+        self._cpu, self._wall = self._now(), time.perf_counter()
+        return self
+
+    def _now(self) -> float:
+        """CPU seconds of the JVM so far: user and system time of its process."""
+        with open(f"/proc/{self.pid}/stat") as f:
+            ticks = f.read().rpartition(")")[2].split()
+        return (int(ticks[11]) + int(ticks[12])) / os.sysconf("SC_CLK_TCK")
+
+    def __exit__(self, *_) -> None:
+        self.seconds = time.perf_counter() - self._wall
+        self.cpu_s = self._now() - self._cpu
+        self.cpu_share = self.cpu_s / self.seconds / self.cores
+        self.peak_heap_mb = sum(p.getPeakUsage().getUsed() for p in self.pools) / 1e6

@@ -41,6 +41,10 @@ class Store:
         """Norm of each source's edges within each slice."""
         return written(self.edges.groupBy("slice_id", F.col("src").alias("vertex")).agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("density")), "cuts")
 
+    @cached_property
+    def vertices(self) -> DataFrame:
+        return written(self.edges.select(F.explode(F.array("src", "dst")).alias("id")).distinct(), "vertices")
+
     @cached_property
     def buckets(self) -> int:
         return buckets_for(self.cuts.count())

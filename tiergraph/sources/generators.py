@@ -63,3 +63,17 @@ def heavy_tailed(spark: SparkSession, n: int, alpha: float = 2.2, most: int = 10
     one = pairs.select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).union(path).distinct()
     both = one.union(one.select("y", "x"))
     return both.select(F.col("x").alias("src"), F.col("y").alias("dst"), F.lit(1.0).alias("w"), F.lit(None).cast("string").alias("kind"))
+
+
+def skewed(spark: SparkSession, scale: int, edges: int, alpha: float = 1.2, seed: int = 5) -> DataFrame:
+    """A recursive-matrix graph with heavy-tailed weights, for large runs: numbers come from a 64-bit hash that stays in
+    generated code, ends from its bits (cells 7/16, 3/16, 3/16, 3/16), four a level."""
+    half = lambda name: [F.xxhash64("id", F.lit(f"{name}{k}"), F.lit(seed)) for k in range(-(-scale // 16))]
+    words = half("end")
+    src = dst = F.lit(0).cast("long")
+    for level in range(scale):
+        nibble = F.shiftrightunsigned(words[level // 16], 4 * (level % 16)).bitwiseAND(F.lit(15).cast("long"))
+        cell = F.when(nibble < 7, 0).otherwise(F.floor((nibble - 4) / 3))  # 7..9: 1, 10..12: 2, 13..15: 3
+        src, dst = src * 2 + F.floor(cell / 2), dst * 2 + cell % 2
+    u = F.shiftrightunsigned(F.xxhash64("id", F.lit("w"), F.lit(seed)), 11).cast("double") / F.lit(float(1 << 53))
+    return spark.range(edges).select(src.cast("long").alias("src"), dst.cast("long").alias("dst"), F.pow(1 - u, F.lit(-1.0 / alpha)).alias("w"), F.lit(None).cast("string").alias("kind"))
