@@ -23,7 +23,7 @@ from tiergraph.sources.graphs import copurchase
 HEADLINE = ["pagerank", "pagerank_slice", "pagerank_cut", "pagerank_dual", "pagerank_vertex_centric", "pagerank_interval_shards", "pagerank_edge_stream", "pagerank_naive", "spmv", "pagerank_by_kind", "components", "matrix_power3", "diffusion", "classify"]
 
 #: The prepared graph: 2**SCALE vertices, EDGES edges, ITERS iterations; cut draws: one for every 64 vertices.
-SCALE, EDGES, ITERS = int(os.environ.get("BENCH_SCALE", "18")), int(os.environ.get("BENCH_EDGES", "32000000")), 3
+SCALE, EDGES, ITERS = int(os.environ.get("BENCH_SCALE", "16")), int(os.environ.get("BENCH_EDGES", "12000000")), 3
 
 
 def prepared(spark: SparkSession) -> dict:

@@ -366,6 +366,13 @@ def test_distributed_quantiles_and_sums(spark):
     assert len(sizes) == 4 and max(sizes) - min(sizes) <= 3
 
 
+def test_approximate_aggregates_keep_their_bounds(spark):
+    v = spark.range(20_000).select((F.col("id") * 7919 % 5003).alias("k"), F.sqrt(F.col("id").cast("double")).alias("w"))
+    n, (q,) = v.agg(F.approx_count_distinct("k", 0.02), F.percentile_approx("w", [0.5], 1000)).first()
+    assert abs(n - 5003) <= 3 * 0.02 * 5003
+    assert abs(v.where(F.col("w") <= q).count() - 10_000) <= 20_000 / 1000 + 1
+
+
 def test_heavy_tailed_graph_is_simple_and_connected(spark):
     e = generators.heavy_tailed(spark, 200).cache()
     assert e.where("src = dst").count() == 0 and e.count() == e.select("src", "dst").distinct().count()

@@ -74,6 +74,12 @@ _add(
     lambda s, d: _r(measure.skew(_g("customer_supplier")(s, d), "w"), 6),
     _W("customer_supplier") + " SELECT round(max(w) / avg(w), 6) max_over_mean, round(quantile_cont(w, 0.25), 6) q25, round(quantile_cont(w, 0.5), 6) q50, round(quantile_cont(w, 0.75), 6) q75, round(sum(w) FILTER (w >= (SELECT quantile_cont(w, 0.99) FROM e)) / sum(w), 6) top1_share FROM e",
 )
+_SKEW = lambda c: f"SELECT round(max({c}) / avg({c}), 6) max_over_mean, round(quantile_cont({c}, 0.25), 6) q25, round(quantile_cont({c}, 0.5), 6) q50, round(quantile_cont({c}, 0.75), 6) q75, round(sum({c}) FILTER ({c} >= (SELECT quantile_cont({c}, 0.99) FROM x)) / sum({c}), 6) top1_share FROM x"
+for _n in ("copurchase", "copurchase_priority", "nation_trade", "user_flow"):
+    _add(f"weight_skew_{_n}", lambda s, d, n=_n: _r(measure.skew(_g(n)(s, d), "w"), 6), _W(_n) + ", x AS (SELECT w FROM e) " + _SKEW("w"))
+for _n in ("copurchase", "customer_supplier", "user_flow", "page_links"):
+    _add(f"degree_skew_{_n}", lambda s, d, n=_n: _r(measure.skew(model.degree_table(_g(n)(s, d)).select(F.col("in_deg").cast("double").alias("deg")), "deg"), 6), _W(_n) + f", x AS (SELECT in_deg::DOUBLE deg FROM ({_DEG})) " + _SKEW("deg"))
+_add("degree_skew_rmat", lambda s, d: _r(measure.skew(model.degree_table(generators.rmat(s, 10, 8000)).select(F.col("out_deg").cast("double").alias("deg")), "deg"), 6), f"WITH e AS MATERIALIZED ({Q['g_rmat'][1]}), x AS (SELECT out_deg::DOUBLE deg FROM ({_DEG})) " + _SKEW("deg"))
 _add("transition", lambda s, d: _r(model.transition(_g("copurchase")(s, d)), 9), f"WITH {O.graph('copurchase')}, {O.transition()} SELECT src, dst, round(w, 9) w, kind FROM m")
 
 # Access tier
