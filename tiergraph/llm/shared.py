@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import contextlib
+import re
 import tempfile
 import uuid
 import zipfile
@@ -58,9 +59,19 @@ def release() -> None:
         ctypes.CDLL("libc.so.6").malloc_trim(0)
 
 
+#: Bytes of rows that go to a Python worker at once; a batch is held several times over, by the executor and by the worker.
+BATCH = 8 << 20
+
+
 def mapped(df: DataFrame, run, schema: str) -> DataFrame:
-    """`df.mapInArrow` with this package at hand on the executors; a task that ends gives its memory back."""
-    ship(df.sparkSession)
+    """`df.mapInArrow` with this package at hand on the executors; a task that ends gives its memory back. Batches of
+    the session are kept to BATCH bytes from then on (Spark's own limit is 64 MB)."""
+    spark = df.sparkSession
+    ship(spark)
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    number, unit = re.fullmatch(r"(-?\d+)\s*([a-z]?)[a-z]*", spark.conf.get(name).strip().lower()).groups()
+    if int(number) * {"": 1, "b": 1, "k": 1 << 10, "m": 1 << 20}.get(unit, 1 << 30) > BATCH:
+        spark.conf.set(name, str(BATCH))
 
     def tidy(batches):
         try:
