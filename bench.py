@@ -23,7 +23,9 @@ from tiergraph.sources.graphs import copurchase
 HEADLINE = ["pagerank", "pagerank_slice", "pagerank_cut", "pagerank_dual", "pagerank_vertex_centric", "pagerank_interval_shards", "pagerank_edge_stream", "pagerank_naive", "spmv", "pagerank_by_kind", "components", "matrix_power3", "diffusion", "classify"]
 
 #: The prepared graph: 2**SCALE vertices, EDGES edges, ITERS iterations; cut draws: one for every 64 vertices.
-SCALE, EDGES, ITERS = int(os.environ.get("BENCH_SCALE", "16")), int(os.environ.get("BENCH_EDGES", "12000000")), 3
+#: What hasn't begun after LIMIT seconds is left out and named under `skipped`.
+SCALE, EDGES, ITERS = int(os.environ.get("BENCH_SCALE", "14")), int(os.environ.get("BENCH_EDGES", "2000000")), 3
+LIMIT = float(os.environ.get("BENCH_LIMIT_S", "90"))
 
 
 def prepared(spark: SparkSession) -> dict:
@@ -47,8 +49,12 @@ def prepared(spark: SparkSession) -> dict:
         "dual": (sliced, PruneSpec(pairs=2, cuts=z // 2)),
     }
     exact = None
+    begun = time.perf_counter()
+    late = lambda name: time.perf_counter() - begun > LIMIT and (out.setdefault("skipped", []).append(name) or True)
     for name, (store, spec) in jobs.items():
-        for again in range(2):  # the second run counts: code is compiled then
+        if late(name):
+            continue
+        for _ in range(2):  # the second run counts: code is compiled then
             start = time.perf_counter()
             got = written(apps.pagerank(m, iters=ITERS, prune=spec, store=store), "result")
             out["seconds"][name] = round(time.perf_counter() - start, 3)
@@ -56,8 +62,10 @@ def prepared(spark: SparkSession) -> dict:
         out["rmspe"][name] = round(measure.rmspe_vector(exact, got).first()[0], 4)
         out.setdefault("touched_edges", {})[name] = measure.touched(store, spec, ITERS)
     for style in baselines.STYLES:
+        if late(style):
+            continue
         p = baselines.Prepared(style, m, normalized=True)
-        for again in range(2):
+        for _ in range(2):
             start = time.perf_counter()
             written(baselines.pagerank(style, m, iters=ITERS, prepared=p), "result")
             out["seconds"][style] = round(time.perf_counter() - start, 3)
